@@ -1,7 +1,7 @@
 """Exact Jaccard self-join of word n-gram sets by vertical partitioning, and the groups it links.
 
-All n-grams stand in one global order: rare ones by hash, those that a fixed-size count sketch of the
-whole corpus shows as frequent behind them by count. The order is cut into fragments. Sets of equal n-grams
+All n-grams stand in one global order: by the count of their cell in a fixed-size sketch of the whole corpus,
+then by hash, so that frequent ones come last. It is cut into fragments: the frequent ones, and the others by hash. Sets of equal n-grams
 are one class. Classes that share an n-gram within the prefix that the threshold leaves free are candidates;
 these are gathered into blocks of similar classes. For each pair of blocks that shares such an n-gram, every
 fragment counts the overlaps of its own segments as one small matrix, and the matrices of a pair are summed before
@@ -11,10 +11,10 @@ spanning forest of the links found.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -23,18 +23,19 @@ from . import textkit as tk
 from .graph import components
 from .scratch import Scratch, require
 
-CELLS = 1 << 18  # of the count sketch; its size does not depend on the corpus
-SLOTS = 16
+BITS = 20
+CELLS = 1 << BITS  # of the count sketch; its size does not depend on the corpus
+SLOTS = 64
 FRAGMENTS = 5  # the last holds the frequent n-grams
 BLOCK = 192  # classes a block aims at
 
 
 def _cell(h: np.ndarray) -> np.ndarray:
-    return (h >> tk.U(64 - 18)).astype(np.int64)
+    return (h >> tk.U(64 - BITS)).astype(np.int64)
 
 
 def sketch(docs: DataFrame, width: int) -> np.ndarray:
-    """How many n-grams of the whole corpus fall into each cell; 2 MB whatever the corpus holds."""
+    """How many n-grams of the whole corpus fall into each cell; 8 MB whatever the corpus holds."""
     per = CELLS // SLOTS
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -68,9 +69,8 @@ class Order:
         self.frequent = counts > mean + 6 * np.sqrt(mean) + 8
 
     def sort(self, h: np.ndarray) -> np.ndarray:
-        late = self.frequent[_cell(h)]
-        rare, often = np.sort(h[~late]), np.sort(h[late])
-        return np.concatenate([rare, often[np.argsort(self.counts[_cell(often)], kind="stable")]])
+        """Of hashes that are sorted already."""
+        return h[np.argsort(self.counts[_cell(h)], kind="stable")]
 
     def fragment(self, h: np.ndarray) -> np.ndarray:
         out = ((h >> tk.U(32)) * tk.U(FRAGMENTS - 1) >> tk.U(32)).astype(np.int64)
@@ -133,9 +133,15 @@ def jaccard_groups(docs: DataFrame, width: int = 5, percent: int = 75, scratch:
     scratch.drop("shared")
     home = cand.groupBy("class_id").agg(F.max_by("token", F.struct("m", "token")).alias("home"))
     sizes = home.groupBy("home").agg(F.ceil(F.count("*") / BLOCK).alias("parts"))
-    blocks = scratch.save(home.join(sizes, "home").select("class_id", F.xxhash64("home", F.pmod(F.xxhash64("class_id"), F.col("parts"))).alias("block")).join(classes, "class_id").select("class_id", "block", "doc_id", "n"), "blocks")
-    lists = cand.join(blocks.select("class_id", "block"), "class_id").select("token", "block").distinct()
-    pairs = scratch.save(lists.alias("x").join(lists.alias("y"), F.expr("x.token = y.token and x.block <= y.block")).select(F.col("x.block").alias("a"), F.col("y.block").alias("b")).distinct(), "pairs")
+    # linked sets are at most one step of this scale apart
+    scale = F.floor(F.ln("n") / math.log(100 / percent) + 1e-9)
+    blocks = home.join(sizes, "home").join(classes, "class_id").withColumn("scale", scale)
+    blocks = scratch.save(blocks.select("class_id", F.xxhash64("home", "scale", F.pmod(F.xxhash64("class_id"), F.col("parts"))).alias("block"), "scale", "doc_id", "n"), "blocks")
+    lists = cand.join(blocks.select("class_id", "block", "scale"), "class_id").groupBy("token", "block", "scale").agg((F.count("*") > 1).alias("several"))
+    near = "x.token = y.token and abs(x.scale - y.scale) <= 1 and (x.block < y.block or x.block = y.block and x.several)"
+    pairs = scratch.save(lists.alias("x").join(lists.alias("y"), F.expr(near)).select(F.col("x.block").alias("a"), F.col("y.block").alias("b")).distinct(), "pairs")
+    needed = pairs.select(F.col("a").alias("block")).union(pairs.select(F.col("b").alias("block"))).distinct()
+    blocks = blocks.join(needed, "block")
 
     edges = _links(docs, order, blocks, pairs, width, percent, scratch)
     found = components(edges, scratch)
@@ -182,16 +188,28 @@ def _links(docs: DataFrame, order, blocks: DataFrame, pairs: DataFrame, width: i
 
     parts = pairs.join(left, F.col("a") == F.col("block_a")).join(right, (F.col("b") == F.col("block_b")) & (F.col("frag_a") == F.col("frag_b"))).mapInArrow(overlaps, fields)
 
-    def decide(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
-        first = pdf.iloc[0]
-        ids_a, ids_b, n_a, n_b = (np.asarray(first[c], np.int64) for c in ("ids_a", "ids_b", "sizes_a", "sizes_b"))
-        both = sum(np.frombuffer(x, np.int32) for x in pdf.overlap).reshape(len(ids_a), len(ids_b)).astype(np.int64)
-        linked = 100 * both >= percent * (n_a[:, None] + n_b[None, :] - both)
-        u, v = np.nonzero(linked)
-        return _forest(ids_a[u], ids_b[v])
+    def add(key: tuple, tables: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = 0
+        for t in tables:
+            for x in t.column("overlap"):
+                total = total + np.frombuffer(x.as_buffer(), np.int32)
+        yield pa.RecordBatch.from_arrays([pa.array([key[0].as_py()]), pa.array([key[1].as_py()]), pa.array([total.tobytes()], pa.binary())], schema=tk.schema_of(fields))
+
+    def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x = {k: batch.column(k) for k in batch.schema.names}
+            edges = []
+            for i in range(batch.num_rows):
+                ids_a, ids_b, n_a, n_b = (np.asarray(x[c][i].values, np.int64) for c in ("ids_a", "ids_b", "sizes_a", "sizes_b"))
+                both = np.frombuffer(x["overlap"][i].as_buffer(), np.int32).reshape(len(ids_a), len(ids_b)).astype(np.int64)
+                u, v = np.nonzero(100 * both >= percent * (n_a[:, None] + n_b[None, :] - both))
+                edges += _forest(ids_a[u], ids_b[v])
+            u, v = zip(*edges, strict=True) if edges else ((), ())
+            yield pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64())], schema=tk.schema_of("u long, v long"))
 
-    named = parts.join(member.select(F.col("block").alias("a"), F.col("ids").alias("ids_a"), F.col("sizes").alias("sizes_a")), "a").join(member.select(F.col("block").alias("b"), F.col("ids").alias("ids_b"), F.col("sizes").alias("sizes_b")), "b")
-    return named.groupBy("a", "b").applyInPandas(decide, "u long, v long")
+    summed = parts.groupBy("a", "b").applyInArrow(add, fields)
+    named = summed.join(member.select(F.col("block").alias("a"), F.col("ids").alias("ids_a"), F.col("sizes").alias("sizes_a")), "a").join(member.select(F.col("block").alias("b"), F.col("ids").alias("ids_b"), F.col("sizes").alias("sizes_b")), "b")
+    return named.mapInArrow(decide, "u long, v long")
 
 
 def _matrix(a: tuple, b: tuple) -> np.ndarray:
@@ -212,7 +230,7 @@ def _matrix(a: tuple, b: tuple) -> np.ndarray:
     return total
 
 
-def _forest(u: np.ndarray, v: np.ndarray) -> pd.DataFrame:
+def _forest(u: np.ndarray, v: np.ndarray) -> list[tuple[int, int]]:
     """Edges that join what was apart: the same components with fewer rows than nodes."""
     parent: dict[int, int] = {}
 
@@ -226,7 +244,7 @@ def _forest(u: np.ndarray, v: np.ndarray) -> pd.DataFrame:
         if x != y and (p := root(x)) != (q := root(y)):
             parent[max(p, q)] = min(p, q)
             kept.append((x, y))
-    return pd.DataFrame(kept, columns=["u", "v"], dtype="int64")
+    return kept
 
 
 def op6_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
