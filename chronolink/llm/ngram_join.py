@@ -121,16 +121,28 @@ def jaccard_groups(docs: DataFrame, width: int = 5, percent: int = 75, scratch:
                     seen.clear()
                 yield pa.RecordBatch.from_arrays([ids, pa.array(n, pa.int64()), pa.array(cls, pa.int64()), pa.array(pre, pa.list_(pa.int64()))], schema=tk.schema_of("doc_id long, n_shingles long, class_id long, prefix array<long>"))
 
-    base = scratch.save(docs.mapInArrow(prefixes, "doc_id long, n_shingles long, class_id long, prefix array<long>"), "prefixes")
+    fields = "doc_id long, n_shingles long, class_id long, prefix array<long>"
+    both = scratch.save(docs.mapInArrow(prefixes, fields), "prefixes")
+    base = scratch.save(both.drop("prefix"), "sizes")
     classes = scratch.save(base.where("n_shingles > 0").groupBy("class_id").agg(F.min("doc_id").alias("doc_id"), F.max("n_shingles").alias("n"), F.count("*").alias("n_class")), "classes")
+    blocks, pairs = _candidates(both, classes, percent, scratch)
+    scratch.drop("prefixes", "shared", "candidates")
+    scratch.tidy()
+    edges = _links(docs, order, blocks, pairs, width, percent, scratch)
+    found = components(edges, scratch)
+    out = base.select("doc_id", "n_shingles", "class_id").join(classes.select("class_id", F.col("doc_id").alias("first"), "n_class"), "class_id", "left").join(found, F.col("first") == found.node, "left")
+    own = F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.coalesce("component", "first"))
+    return out.select("doc_id", "n_shingles", "class_id", own.alias("component_id"), F.coalesce("n_class", F.lit(0)).cast("long").alias("n_class"))
+
 
-    tokens = base.select(F.explode("prefix").alias("token"), "class_id")
+def _candidates(both: DataFrame, classes: DataFrame, percent: int, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
+    """Classes in blocks, and the pairs of blocks in which classes of fitting sizes share a prefix n-gram."""
+    tokens = both.select(F.explode("prefix").alias("token"), "class_id")
     shared = tokens.groupBy("token").count().where("count > 1")
     cand = scratch.save(tokens.join(shared, "token").select("token", "class_id", "count").distinct(), "shared")
     # a token of one class only came from copies in several tasks
     real = cand.groupBy("token").agg(F.min("class_id").alias("a"), F.max("class_id").alias("b"), F.count("*").alias("m")).where("a <> b").select("token", "m")
     cand = scratch.save(cand.join(real, "token").select("token", "class_id", "m"), "candidates")
-    scratch.drop("shared")
     home = cand.groupBy("class_id").agg(F.max_by("token", F.struct("m", "token")).alias("home"))
     sizes = home.groupBy("home").agg(F.ceil(F.count("*") / BLOCK).alias("parts"))
     # linked sets are at most one step of this scale apart
@@ -141,13 +153,8 @@ def jaccard_groups(docs: DataFrame, width: int = 5, percent: int = 75, scratch:
     near = "x.token = y.token and abs(x.scale - y.scale) <= 1 and (x.block < y.block or x.block = y.block and x.several)"
     pairs = scratch.save(lists.alias("x").join(lists.alias("y"), F.expr(near)).select(F.col("x.block").alias("a"), F.col("y.block").alias("b")).distinct(), "pairs")
     needed = pairs.select(F.col("a").alias("block")).union(pairs.select(F.col("b").alias("block"))).distinct()
-    blocks = blocks.join(needed, "block")
+    return blocks.join(needed, "block"), pairs
 
-    edges = _links(docs, order, blocks, pairs, width, percent, scratch)
-    found = components(edges, scratch)
-    out = base.select("doc_id", "n_shingles", "class_id").join(classes.select("class_id", F.col("doc_id").alias("first"), "n_class"), "class_id", "left").join(found, F.col("first") == found.node, "left")
-    own = F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.coalesce("component", "first"))
-    return out.select("doc_id", "n_shingles", "class_id", own.alias("component_id"), F.coalesce("n_class", F.lit(0)).cast("long").alias("n_class"))
 
 
 def _links(docs: DataFrame, order, blocks: DataFrame, pairs: DataFrame, width: int, percent: int, scratch: Scratch) -> DataFrame:
@@ -157,19 +164,23 @@ def _links(docs: DataFrame, order, blocks: DataFrame, pairs: DataFrame, width: i
         for batch in batches:
             for part in tk.slices(batch, "text"):
                 rows: list[tuple] = []
-                block, where = part.column("block").to_pylist(), part.column("place").to_pylist()
-                for i, own, _ in _sets(part, width):
+                block, where, mine = (part.column(c).to_pylist() for c in ("block", "place", "class_id"))
+                for i, own, c in _sets(part, width):
+                    if c != mine[i]:  # another text under the same doc_id
+                        continue
                     f = order.value.fragment(own)
                     rows += [(block[i], k, where[i], own[f == k].view(np.int64)) for k in np.unique(f).tolist()]
                 cols = list(zip(*rows, strict=True)) or [[], [], [], []]
                 yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int32()), pa.array(cols[2], pa.int64()), pa.array(cols[3], pa.list_(pa.int64()))], schema=tk.schema_of("block long, frag int, place long, seg array<long>"))
 
-    member = blocks.groupBy("block").agg(F.sort_array(F.collect_list(F.struct("doc_id", "n"))).alias("m"))
-    member = scratch.save(member.select("block", F.col("m.doc_id").alias("ids"), F.col("m.n").alias("sizes")), "members")
-    placed = member.select("block", F.posexplode("ids").alias("place", "doc_id"), F.size("ids").cast("long").alias("k"))
-    sets = docs.join(placed.select("doc_id", "block", F.col("place").cast("long").alias("place")), "doc_id").select("text", "block", "place").mapInArrow(segments, "block long, frag int, place long, seg array<long>")
-    packs = sets.dropDuplicates(["block", "frag", "place"]).groupBy("block", "frag").agg(F.collect_list(F.struct("place", "seg")).alias("items"))
+    member = blocks.groupBy("block").agg(F.sort_array(F.collect_list(F.struct("doc_id", "n", "class_id"))).alias("m"))
+    member = scratch.save(member.select("block", F.col("m.doc_id").alias("ids"), F.col("m.n").alias("sizes"), F.col("m.class_id").alias("classes")), "members")
+    placed = member.select("block", F.posexplode(F.arrays_zip("ids", "classes")).alias("place", "x"))
+    sets = docs.join(placed.select("block", F.col("place").cast("long").alias("place"), "x.*").withColumnRenamed("ids", "doc_id"), "doc_id").select("text", "block", "place", F.col("classes").alias("class_id")).mapInArrow(segments, "block long, frag int, place long, seg array<long>")
+    packs = sets.groupBy("block", "frag").agg(F.array_distinct(F.collect_list(F.struct("place", "seg"))).alias("items"))
     packs = scratch.save(packs.join(member.select("block", F.size("ids").alias("k")), "block").select("block", "frag", "k", F.transform("items", lambda x: x["place"]).alias("place"), F.transform("items", lambda x: F.size(x["seg"]).cast("long")).alias("length"), F.flatten(F.transform("items", lambda x: x["seg"])).alias("grams")), "packs")
+    del sets
+    scratch.tidy()
 
     left = packs.select([F.col(c).alias(f"{c}_a") for c in packs.columns])
     right = packs.select([F.col(c).alias(f"{c}_b") for c in packs.columns])
