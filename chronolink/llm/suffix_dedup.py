@@ -6,7 +6,8 @@ array), the hash of the run, i.e. of all strings that this anchor is the smalles
 batches, in order of doc_id, get their own array, which is merge-scanned with the levels that earlier batches
 left: equal runs are repeats as a whole; equal anchors with different runs are *open*, they share some
 of their strings at most. Levels of equal rank merge into one of the next rank. Open runs, the edges of matches,
-are settled string by string at the end.
+are cut at fixed places before the anchor into pieces whose strings share all but a few bytes, and scanned once more; what is
+still open is settled string by string.
 
 One array holds one entry for each gram. A gram that has open runs is a mark only, however many documents
 share it, and every task hands on one entry for each gram it has seen, so a passage in a third of all documents is
@@ -28,15 +29,17 @@ from .scratch import Scratch, require
 
 K = 32
 SLICE = 2 << 20
+PIECE = 8  # strings of a piece of an open run
 RUN, OPEN, REPEAT, MARK, OLD_RUN, OLD_MARK = range(6)
 ROW = "kind int, key long, run long, doc long, s0 long, s1 long"
+PIECES = ROW + ", piece long, ahead long, strings array<int>"
 
 
 def _runs(data: np.ndarray, at: np.ndarray, length: int) -> tuple[np.ndarray, ...]:
-    """Text, first and last start, anchor hash and content hash of each run of strings with one anchor."""
+    """Text, first and last start, anchor hash, content hash and anchor of each run of strings with one anchor."""
     n, wide = len(data), length - K + 1
     if n < length:
-        return tuple(np.zeros(0, t) for t in (np.int64, np.int64, np.int64, tk.U, tk.U))
+        return tuple(np.zeros(0, t) for t in (np.int64, np.int64, np.int64, tk.U, tk.U, np.int64))
     sums = tk.prefix(data)
     begin = np.arange(n - K + 1)
     gram = tk.spans_hash(sums, begin, begin + K)
@@ -59,13 +62,35 @@ def _runs(data: np.ndarray, at: np.ndarray, length: int) -> tuple[np.ndarray, ..
     s1 = starts[np.append(np.flatnonzero(new)[1:] - 1, len(starts) - 1)]
     anchor = owner[s0]
     content = tk.mix(tk.spans_hash(sums, s0, s1 + length) + (anchor - s0).astype(tk.U) * tk.U(0x9FB21C651E98DF25))
-    return doc[s0], s0, s1, gram[anchor], content
+    return doc[s0], s0, s1, gram[anchor], content, anchor
 
 
 def _ids(column: pa.Array) -> np.ndarray:
     return np.asarray(column.fill_null(np.iinfo(np.int64).min), np.int64)
 
 
+def _settle(doc: np.ndarray, s0: np.ndarray, s1: np.ndarray, key: np.ndarray, run: np.ndarray) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
+    """What a slice knows about its own runs: kinds, the other columns of ROW, and which run each row is."""
+    o = np.lexsort((s0, doc, run, key))
+    if not len(o):
+        return np.zeros(0, np.int32), [], o
+    doc, s0, s1, key, run = doc[o], s0[o], s1[o], key[o], run[o]
+    new_key = np.append(True, key[1:] != key[:-1])
+    new_run = new_key | np.append(True, run[1:] != run[:-1])
+    lead = np.flatnonzero(new_run)[np.cumsum(new_run) - 1]
+    repeat = (doc != doc[lead]) | (s0 != s0[lead])
+    group = np.cumsum(new_key) - 1
+    several = np.bincount(group, new_run)[group] > 1
+    keep = np.flatnonzero(new_run | repeat)  # the same row given twice is one occurrence
+    kind = np.where(repeat, REPEAT, np.where(several, OPEN, RUN))[keep]
+    alone = tk.mix(doc.astype(tk.U) * tk.U(31) + s0.astype(tk.U))  # such rows need no company
+    own = np.where(repeat | several, alone, key)[keep]
+    mark = np.flatnonzero(new_key & several)
+    both = np.concatenate([keep, mark])
+    cols = [np.concatenate([own, key[mark]]).view(np.int64), run[both].view(np.int64), doc[both], s0[both], s1[both]]
+    return np.concatenate([kind, np.full(len(mark), MARK)]).astype(np.int32), cols, o[both]
+
+
 def _scanner(length: int):
     """Entries of a batch's array; what one slice settles by itself leaves as REPEAT or OPEN."""
 
@@ -73,27 +98,11 @@ def _scanner(length: int):
         for batch in batches:
             for part in tk.slices(batch, "text", SLICE):
                 data, at = tk.raw(part.column("text"))
-                doc, s0, s1, key, run = _runs(data, at, length)
+                doc, s0, s1, key, run, _ = _runs(data, at, length)
                 s0, s1 = s0 - at[doc], s1 - at[doc]
-                doc = _ids(part.column("doc_id"))[doc]
-                o = np.lexsort((s0, doc, run, key))
-                doc, s0, s1, key, run = doc[o], s0[o], s1[o], key[o], run[o]
-                if not len(o):
-                    continue
-                new_key = np.append(True, key[1:] != key[:-1])
-                new_run = new_key | np.append(True, run[1:] != run[:-1])
-                lead = np.flatnonzero(new_run)[np.cumsum(new_run) - 1]
-                repeat = (doc != doc[lead]) | (s0 != s0[lead])
-                group = np.cumsum(new_key) - 1
-                several = np.bincount(group, new_run)[group] > 1
-                keep = new_run | repeat  # the same row given twice is one occurrence
-                kind = np.where(repeat, REPEAT, np.where(several, OPEN, RUN))[keep]
-                alone = tk.mix(doc.astype(tk.U) * tk.U(31) + s0.astype(tk.U))  # such rows need no company
-                own = np.where(repeat | several, alone, key)[keep]
-                mark = np.flatnonzero(new_key & several)
-                cols = [np.concatenate([kind, np.full(len(mark), MARK)]).astype(np.int32), np.concatenate([own, key[mark]]).view(np.int64), np.concatenate([run[keep], run[mark]]).view(np.int64)]
-                cols += [np.concatenate([x[keep], x[mark]]) for x in (doc, s0, s1)]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], schema=tk.schema_of(ROW))
+                kind, cols, _ = _settle(_ids(part.column("doc_id"))[doc], s0, s1, key, run)
+                if len(kind):
+                    yield pa.RecordBatch.from_arrays([pa.array(kind), *map(pa.array, cols)], schema=tk.schema_of(ROW))
 
     return scan
 
@@ -110,15 +119,15 @@ class Levels:
             out = df if out is None else out.unionByName(df)
         return out
 
-    def insert(self, df: DataFrame) -> None:
-        """``df`` has the entries and marks of a new batch, already written."""
-        rank, name = 0, None
+    def insert(self, df: DataFrame, name: str) -> None:
+        """``df`` has the entries and marks of a new batch, already written as ``name``."""
+        rank = 0
         while rank in self.tables:
             other, other_name = self.tables.pop(rank)
             both = df.unionByName(other).repartition("key").sortWithinPartitions("key", "kind")
             self.made += 1
-            df, old = self.scratch.save(both, f"level{self.made}"), (name, other_name)
-            self.scratch.drop(*[x for x in old if x])
+            df = self.scratch.save(both, f"level{self.made}")
+            self.scratch.drop(name, other_name)
             rank, name = rank + 1, f"level{self.made}"
         self.tables[rank] = (df, name)
 
@@ -177,31 +186,55 @@ def remove_repeats(docs: DataFrame, length: int = 100, batches: int = 3, scratch
         if k < len(cuts):
             within = F.col("doc_id") <= cuts[k]
             mine = mine & (within if k else F.coalesce(within, F.lit(True)))
-        found = scratch.save(_merge_scan(docs.where(mine).mapInArrow(_scanner(length), ROW), levels), f"batch{k}")
-        done.append(found.where(F.col("verdict").isin(OPEN, REPEAT)).select("verdict", "doc", "s0", "s1"))
+        found, settled = _merge_scan(docs.where(mine).mapInArrow(_scanner(length), ROW), levels), F.col("verdict").isin(OPEN, REPEAT)
         if k < len(cuts):
+            found = scratch.save(found, f"batch{k}")
+            done.append(scratch.save(found.where(settled).select("verdict", "doc", "s0", "s1"), f"verdicts{k}"))
             own = found.where(F.col("verdict") == RUN).select(F.lit(OLD_RUN).alias("kind"), "key", "run", "doc", "s0", "s1")
             marks = found.where("mark").select(F.lit(OLD_MARK).alias("kind"), "key", "run", "doc", "s0", "s1")
-            levels.insert(own.unionByName(marks))
+            levels.insert(own.unionByName(marks), f"batch{k}")
+        else:
+            done.append(scratch.save(found.where(settled).select("verdict", "doc", "s0", "s1"), f"verdicts{k}"))
+        del found
         scratch.tidy()
+    scratch.drop(*[n for _, n in levels.tables.values()])
     verdicts = done[0]
     for x in done[1:]:
         verdicts = verdicts.unionByName(x)
-    small = scratch.save(verdicts, "verdicts")
-    scratch.drop(*[f"batch{k}" for k in range(len(done))], *[n for _, n in levels.tables.values() if n])
 
-    opened = small.where(F.col("verdict") == OPEN).groupBy("doc").agg(F.collect_set(F.struct("s0", "s1")).alias("spans"))
     keyed = docs.select(F.coalesce("doc_id", F.lit(-(2**63))).alias("doc"), "doc_id", "text")
-    strings = keyed.join(opened, "doc").select("doc", "text", F.col("spans.s0").alias("s0"), F.col("spans.s1").alias("s1")).mapInArrow(_strings(length), "kind int, low long, high long, doc long, s0 long, s1 long")
-    w = Window.partitionBy("low", "high")
-    first = F.min(F.struct("doc", "s0")).over(w)
-    settled = strings.withColumn("first", first).where((F.col("kind") == REPEAT) | (F.col("first.doc") != F.col("doc")) | (F.col("first.s0") != F.col("s0"))).select("doc", "s0", "s1")
-    gone = scratch.save(small.where(F.col("verdict") == REPEAT).select("doc", "s0", "s1").unionByName(settled), "gone")
+    again = scratch.save(_open_pieces(keyed, verdicts, length), "pieces")
+    gone = verdicts.where(F.col("verdict") == REPEAT).select("doc", "s0", "s1").unionByName(again.where(F.col("verdict") == REPEAT).select("doc", "s0", "s1"))
+    gone = scratch.save(gone.unionByName(_open_strings(again.where(F.col("verdict") == OPEN))), "gone")
+    scratch.drop("pieces")
     scratch.tidy()
     spans = gone.groupBy("doc").agg(F.collect_list(F.struct("s0", "s1")).alias("spans"))
     return keyed.join(spans, "doc", "left").select("doc_id", "text", F.col("spans.s0").alias("s0"), F.col("spans.s1").alias("s1")).mapInArrow(_cutter(length), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
 
 
+def _open_pieces(keyed: DataFrame, verdicts: DataFrame, length: int) -> DataFrame:
+    """Verdicts on the pieces of open runs."""
+    opened = verdicts.where(F.col("verdict") == OPEN).groupBy("doc").agg(F.collect_set(F.struct("s0", "s1")).alias("spans"))
+    texts = keyed.join(opened, "doc").select("doc", "text", F.col("spans.s0").alias("s0"), F.col("spans.s1").alias("s1"))
+    pieces = texts.mapInArrow(_pieces(length), PIECES)
+    w = Window.partitionBy("key")
+    of_run = F.when(F.col("kind") == RUN, F.col("run"))
+    several = F.coalesce(F.min(of_run).over(w) != F.max(of_run).over(w), F.lit(False)) | F.max(F.col("kind") == MARK).over(w)
+    rows = pieces.withColumn("several", several).withColumn("first", F.min(F.when(F.col("kind") == RUN, F.struct("doc", "s0"))).over(w))
+    later = (F.col("first.doc") != F.col("doc")) | (F.col("first.s0") != F.col("s0"))
+    verdict = F.when(F.col("kind").isin(REPEAT, OPEN), F.col("kind")).when(F.col("kind") == MARK, None).when(F.col("several"), OPEN).when(later, REPEAT)
+    return rows.select("piece", "doc", "s0", "s1", "ahead", "strings", verdict.alias("verdict")).where("verdict is not null")
+
+
+def _open_strings(pieces: DataFrame) -> DataFrame:
+    """The strings of open pieces that stand earlier too: same piece, same distance to the anchor, same hash."""
+    by = ["piece", "ahead", "string"]
+    strings = pieces.select("piece", "doc", "s0", "ahead", F.posexplode("strings").alias("k", "string")).select("piece", (F.col("ahead") - F.col("k")).alias("ahead"), "string", "doc", (F.col("s0") + F.col("k")).alias("s0"))
+    first = strings.groupBy(*by).agg(F.min(F.struct("doc", "s0")).alias("first"))
+    later = (F.col("first.doc") != F.col("doc")) | (F.col("first.s0") != F.col("s0"))
+    return strings.join(first, by).where(later).select("doc", "s0", F.col("s0").alias("s1"))
+
+
 def _spans(part: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Row, first and last start of each span given with the texts."""
     a = part.column("s0")
@@ -209,40 +242,40 @@ def _spans(part: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return rows, np.asarray(a.flatten(), np.int64), np.asarray(part.column("s1").flatten(), np.int64)
 
 
-def _strings(length: int):
-    """The strings of open runs, one row for each that the slice has, at its first place; later places are repeats."""
+def _pieces(length: int):
+    """Open runs in pieces: an array of the common bytes of each piece's strings, with short hashes of the strings."""
 
-    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema = tk.schema_of("kind int, low long, high long, doc long, s0 long, s1 long")
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in tk.slices(batch, "text", SLICE):
                 data, at = tk.raw(part.column("text"))
-                rows, s0, s1 = _spans(part)
-                if not len(rows):
+                doc, s0, s1, _, _, anchor = _runs(data, at, length)
+                rows, first, _ = _spans(part)
+                o = np.isin(s0, at[rows] + first)  # first starts tell runs apart
+                doc, s0, s1, anchor = doc[o], s0[o], s1[o], anchor[o]
+                if not len(doc):
                     continue
-                n = s1 - s0 + 1
-                row = np.repeat(rows, n)
-                start = np.repeat(s0, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-                place = at[row] + start
+                far, near = (anchor - s0) // PIECE, (anchor - s1) // PIECE  # a piece's number counts back from the anchor
+                n = far - near + 1
+                run = np.repeat(np.arange(len(n)), n)
+                number = np.repeat(far, n) - (np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n))
+                p0 = np.maximum(s0[run], anchor[run] - number * PIECE - PIECE + 1)
+                p1 = np.minimum(s1[run], anchor[run] - number * PIECE)
                 sums = tk.prefix(data)
-                low, high = tk.spans_hash(sums, place, place + length), tk.spans_hash(sums, place, place + length // 2)
-                doc = _ids(part.column("doc"))[row]
-                o = np.lexsort((start, doc, high, low))
-                low, high, doc, start = low[o], high[o], doc[o], start[o]
-                new = np.append(True, (low[1:] != low[:-1]) | (high[1:] != high[:-1]))
-                lead = np.flatnonzero(new)[np.cumsum(new) - 1]
-                later = (doc != doc[lead]) | (start != start[lead])
-                d, s = doc[later], start[later]
-                o = np.lexsort((s, d))
-                d, s = d[o], s[o]
-                head = np.append(True, (d[1:] != d[:-1]) | (np.diff(s) > 1)) if len(d) else np.zeros(0, bool)
-                tail = np.append(np.flatnonzero(head)[1:] - 1, len(d) - 1) if len(d) else np.zeros(0, int)
-                alone = tk.mix(d[head].astype(tk.U) * tk.U(37) + s[head].astype(tk.U)).view(np.int64)
-                cols = [np.concatenate([np.full(new.sum(), OPEN), np.full(head.sum(), REPEAT)]).astype(np.int32), np.concatenate([low[new].view(np.int64), alone]), np.concatenate([high[new].view(np.int64), alone])]
-                cols += [np.concatenate(x) for x in ((doc[new], d[head]), (start[new], s[head]), (start[new], s[tail]))]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], schema=schema)
+                core = anchor[run] - number * PIECE
+                key = tk.mix(tk.spans_hash(sums, core, core - PIECE + 1 + length) + number.astype(tk.U) * tk.U(0xD1B54A32D192ED03))
+                ahead = anchor[run] - p0
+                content = tk.mix(tk.spans_hash(sums, p0, p1 + length) + ahead.astype(tk.U) * tk.U(0x9FB21C651E98DF25))
+                d = doc[run]
+                kind, cols, which = _settle(_ids(part.column("doc"))[d], p0 - at[d], p1 - at[d], key, content)
+                count = np.where(kind == REPEAT, 0, p1[which] - p0[which] + 1)
+                place = np.repeat(p0[which], count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+                short = (tk.spans_hash(sums, place, place + length) >> tk.U(32)).astype(np.uint32).view(np.int32)
+                strings = pa.ListArray.from_arrays(np.append(0, np.cumsum(count)).astype(np.int32), pa.array(short))
+                piece = pa.array(key[which].view(np.int64), mask=kind == REPEAT)
+                yield pa.RecordBatch.from_arrays([pa.array(kind), *map(pa.array, cols), piece, pa.array(ahead[which]), strings], schema=tk.schema_of(PIECES))
 
-    return each
+    return scan
 
 
 def _cutter(length: int):
