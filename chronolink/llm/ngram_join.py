@@ -2,7 +2,7 @@
 
 All n-grams stand in one global order: by the count of their cell in a fixed-size sketch of the whole corpus,
 then by hash, so that frequent ones come last. It is cut into fragments: the frequent ones, and the others by hash. Sets of equal n-grams
-are one class. Classes that share an n-gram within the prefix that the threshold leaves free are candidates;
+are one class. Classes that share n-grams within the prefix that the threshold leaves free are candidates;
 these are gathered into blocks of similar classes. For each pair of blocks that shares such an n-gram, every
 fragment counts the overlaps of its own segments as one small matrix, and the matrices of a pair are summed before
 the exact test. No pair of documents is ever a row: a pair of blocks is, and what leaves it is a
@@ -28,6 +28,8 @@ CELLS = 1 << BITS  # of the count sketch; its size does not depend on the corpus
 SLOTS = 64
 FRAGMENTS = 5  # the last holds the frequent n-grams
 BLOCK = 192  # classes a block aims at
+SHARED = 3  # n-grams that the prefixes of linked sets share, as each is longer by two than for one
+SMALL = 8  # sets below this size have the prefix for one
 
 
 def _cell(h: np.ndarray) -> np.ndarray:
@@ -113,7 +115,7 @@ def jaccard_groups(docs: DataFrame, width: int = 5, percent: int = 75, scratch:
                     cls.append(c)
                     if len(own) and c not in seen:
                         seen.add(c)
-                        free = len(own) - -(-len(own) * percent // 100) + 1
+                        free = len(own) - -(-len(own) * percent // 100) + (SHARED if len(own) >= SMALL else 1)
                         pre.append(order.value.sort(own)[:free].view(np.int64))
                     else:
                         pre.append(None)
@@ -142,7 +144,11 @@ def _candidates(both: DataFrame, classes: DataFrame, percent: int, scratch: Scra
     cand = scratch.save(tokens.join(shared, "token").select("token", "class_id", "count").distinct(), "shared")
     # a token of one class only came from copies in several tasks
     real = cand.groupBy("token").agg(F.min("class_id").alias("a"), F.max("class_id").alias("b"), F.count("*").alias("m")).where("a <> b").select("token", "m")
-    cand = scratch.save(cand.join(real, "token").select("token", "class_id", "m"), "candidates")
+    cand = cand.join(real, "token").join(classes.select("class_id", "n"), "class_id")
+    enough = cand.groupBy("class_id").agg(F.count("*").alias("k"), F.first("n").alias("n")).where((F.col("k") >= SHARED) | (F.col("n") < SMALL)).select("class_id")
+    cand = scratch.save(cand.join(enough, "class_id").select("token", "class_id", "m"), "candidates")
+    del tokens, shared, real, enough
+    scratch.tidy()
     home = cand.groupBy("class_id").agg(F.max_by("token", F.struct("m", "token")).alias("home"))
     sizes = home.groupBy("home").agg(F.ceil(F.count("*") / BLOCK).alias("parts"))
     # linked sets are at most one step of this scale apart
@@ -151,7 +157,9 @@ def _candidates(both: DataFrame, classes: DataFrame, percent: int, scratch: Scra
     blocks = scratch.save(blocks.select("class_id", F.xxhash64("home", "scale", F.pmod(F.xxhash64("class_id"), F.col("parts"))).alias("block"), "scale", "doc_id", "n"), "blocks")
     lists = cand.join(blocks.select("class_id", "block", "scale"), "class_id").groupBy("token", "block", "scale").agg((F.count("*") > 1).alias("several"))
     near = "x.token = y.token and abs(x.scale - y.scale) <= 1 and (x.block < y.block or x.block = y.block and x.several)"
-    pairs = scratch.save(lists.alias("x").join(lists.alias("y"), F.expr(near)).select(F.col("x.block").alias("a"), F.col("y.block").alias("b")).distinct(), "pairs")
+    small = math.floor(math.log(SMALL - 1) / math.log(100 / percent) + 1e-9)
+    met = lists.alias("x").join(lists.alias("y"), F.expr(near)).groupBy(F.col("x.block").alias("a"), F.col("y.block").alias("b")).agg(F.count("*").alias("k"), F.min(F.least("x.scale", "y.scale")).alias("scale"))
+    pairs = scratch.save(met.where((F.col("k") >= SHARED) | (F.col("scale") <= small)).select("a", "b"), "pairs")
     needed = pairs.select(F.col("a").alias("block")).union(pairs.select(F.col("b").alias("block"))).distinct()
     return blocks.join(needed, "block"), pairs
 

@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import gc
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -35,8 +36,10 @@ class Scratch:
 
     def tidy(self) -> None:
         """Lets Spark remove the shuffle files of jobs that are over; it does so when the driver collects garbage."""
-        gc.collect()
-        self.spark._jvm.System.gc()
+        for _ in range(3):  # the driver's Python lets go first, then the JVM's plans, then what these held
+            gc.collect()
+            self.spark._jvm.System.gc()
+            time.sleep(0.25)
 
 
 def require(df: DataFrame, *columns: str) -> DataFrame:

@@ -192,6 +192,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, batches: int = 3, scratch
             done.append(scratch.save(found.where(settled).select("verdict", "doc", "s0", "s1"), f"verdicts{k}"))
             own = found.where(F.col("verdict") == RUN).select(F.lit(OLD_RUN).alias("kind"), "key", "run", "doc", "s0", "s1")
             marks = found.where("mark").select(F.lit(OLD_MARK).alias("kind"), "key", "run", "doc", "s0", "s1")
+            scratch.tidy()
             levels.insert(own.unionByName(marks), f"batch{k}")
         else:
             done.append(scratch.save(found.where(settled).select("verdict", "doc", "s0", "s1"), f"verdicts{k}"))
