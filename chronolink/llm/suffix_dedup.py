@@ -29,7 +29,7 @@ from .scratch import Scratch, require
 
 K = 32
 SLICE = 2 << 20
-PIECE = 8  # strings of a piece of an open run
+PIECE = 16  # strings of a piece of an open run
 RUN, OPEN, REPEAT, MARK, OLD_RUN, OLD_MARK = range(6)
 ROW = "kind int, key long, run long, doc long, s0 long, s1 long"
 PIECES = ROW + ", piece long, ahead long, strings array<int>"
