@@ -141,10 +141,10 @@ def _candidates(both: DataFrame, classes: DataFrame, percent: int, scratch: Scra
     """Classes in blocks, and the pairs of blocks in which classes of fitting sizes share a prefix n-gram."""
     tokens = both.select(F.explode("prefix").alias("token"), "class_id")
     shared = tokens.groupBy("token").count().where("count > 1")
-    cand = scratch.save(tokens.join(shared, "token").select("token", "class_id", "count").distinct(), "shared")
+    cand = scratch.save(tokens.join(shared.hint("merge"), "token").select("token", "class_id", "count").distinct(), "shared")
     # a token of one class only came from copies in several tasks
     real = cand.groupBy("token").agg(F.min("class_id").alias("a"), F.max("class_id").alias("b"), F.count("*").alias("m")).where("a <> b").select("token", "m")
-    cand = cand.join(real, "token").join(classes.select("class_id", "n"), "class_id")
+    cand = cand.join(real.hint("merge"), "token").join(classes.select("class_id", "n").hint("merge"), "class_id")
     enough = cand.groupBy("class_id").agg(F.count("*").alias("k"), F.first("n").alias("n")).where((F.col("k") >= SHARED) | (F.col("n") < SMALL)).select("class_id")
     cand = scratch.save(cand.join(enough, "class_id").select("token", "class_id", "m"), "candidates")
     del tokens, shared, real, enough
@@ -184,7 +184,7 @@ def _links(docs: DataFrame, order, blocks: DataFrame, pairs: DataFrame, width: i
     member = blocks.groupBy("block").agg(F.sort_array(F.collect_list(F.struct("doc_id", "n", "class_id"))).alias("m"))
     member = scratch.save(member.select("block", F.col("m.doc_id").alias("ids"), F.col("m.n").alias("sizes"), F.col("m.class_id").alias("classes")), "members")
     placed = member.select("block", F.posexplode(F.arrays_zip("ids", "classes")).alias("place", "x"))
-    sets = docs.join(placed.select("block", F.col("place").cast("long").alias("place"), "x.*").withColumnRenamed("ids", "doc_id"), "doc_id").select("text", "block", "place", F.col("classes").alias("class_id")).mapInArrow(segments, "block long, frag int, place long, seg array<long>")
+    sets = docs.join(placed.select("block", F.col("place").cast("long").alias("place"), "x.*").withColumnRenamed("ids", "doc_id").hint("merge"), "doc_id").select("text", "block", "place", F.col("classes").alias("class_id")).mapInArrow(segments, "block long, frag int, place long, seg array<long>")
     packs = sets.groupBy("block", "frag").agg(F.array_distinct(F.collect_list(F.struct("place", "seg"))).alias("items"))
     packs = scratch.save(packs.join(member.select("block", F.size("ids").alias("k")), "block").select("block", "frag", "k", F.transform("items", lambda x: x["place"]).alias("place"), F.transform("items", lambda x: F.size(x["seg"]).cast("long")).alias("length"), F.flatten(F.transform("items", lambda x: x["seg"])).alias("grams")), "packs")
     del sets
@@ -205,7 +205,7 @@ def _links(docs: DataFrame, order, blocks: DataFrame, pairs: DataFrame, width: i
                 total = _matrix(*side)
                 yield pa.RecordBatch.from_arrays([pa.array([x["a"].as_py()]), pa.array([x["b"].as_py()]), pa.array([total.tobytes()], pa.binary())], schema=tk.schema_of(fields))
 
-    parts = pairs.join(left, F.col("a") == F.col("block_a")).join(right, (F.col("b") == F.col("block_b")) & (F.col("frag_a") == F.col("frag_b"))).mapInArrow(overlaps, fields)
+    parts = pairs.join(left.hint("merge"), F.col("a") == F.col("block_a")).join(right.hint("merge"), (F.col("b") == F.col("block_b")) & (F.col("frag_a") == F.col("frag_b"))).mapInArrow(overlaps, fields)
 
     def add(key: tuple, tables: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = 0
