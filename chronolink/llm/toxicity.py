@@ -1,6 +1,6 @@
 """Toxicity by a factorisation machine over hashed terms.
 
-Terms are the distinct lower-cased words of a text and their beginnings. Over all training rows, distributed, each hash
+Terms are the distinct lower-cased words of a text and their beginnings. Over the training rows, each hash
 bucket's documents and toxic documents are counted; buckets whose share departs from the base rate become the model's
 inputs. Besides a weight, each has a short vector; products of vectors are the pairwise interactions, so two terms
 that are harmless alone can add up. Scoring is one pass over the text with the broadcast model.
@@ -18,13 +18,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textkit as tk
-from .scratch import require
+from .scratch import Scratch, require
 
 BITS = 18
 SLOTS = 16
 BEGINNINGS = (4, 5, 6, 7, 8)  # bytes
 INPUTS = 4096  # most inputs of a model
-TRAIN_ROWS = 40_000  # most rows, by hash of doc_id, that the machine's weights are fitted on
+TRAIN_ROWS = 20_000  # about as many labelled rows, by hash of doc_id, are learnt from at most
 #: ASCII other than letters ends a word.
 BREAK = np.array([b < 128 and not chr(b).isalpha() for b in range(256)])
 
@@ -97,7 +97,7 @@ def evidence(train: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return out[0], out[1]
 
 
-def train_machine(train: DataFrame, rank: int = 4, rows: int = TRAIN_ROWS, epochs: int = 30, seed: int = 7) -> Machine:
+def train_machine(train: DataFrame, rank: int = 4, epochs: int = 30, seed: int = 7) -> Machine:
     """Fits on (doc_id, text, toxic); without rows of both labels the score is the base rate (0.05 without any)."""
     n, pos = train.agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
     rate = (pos + 0.05) / (n + 1)
@@ -115,8 +115,6 @@ def train_machine(train: DataFrame, rank: int = 4, rows: int = TRAIN_ROWS, epoch
         return base
     slot[best] = np.arange(len(best))
     keep = train.sparkSession.sparkContext.broadcast(slot)
-    share = min(1.0, rows / n)
-    sample = train.where(F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(1 << 30)) < int(share * (1 << 30)))
 
     def inputs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -125,7 +123,7 @@ def train_machine(train: DataFrame, rank: int = 4, rows: int = TRAIN_ROWS, epoch
                 at = np.searchsorted(row, np.arange(part.num_rows + 1)).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("toxic"), pa.ListArray.from_arrays(at, pa.array(keep.value[bucket]))], schema=tk.schema_of("doc_id long, toxic int, x array<long>"))
 
-    got = sample.select("doc_id", "text", F.col("toxic").cast("int")).mapInArrow(inputs, "doc_id long, toxic int, x array<long>").toArrow().sort_by([("doc_id", "ascending")]).combine_chunks()
+    got = train.select("doc_id", "text", F.col("toxic").cast("int")).mapInArrow(inputs, "doc_id long, toxic int, x array<long>").toArrow().sort_by([("doc_id", "ascending")]).combine_chunks()
     y = np.asarray(got.column("toxic"), float)
     lists = got.column("x").combine_chunks()
     owner = np.repeat(np.arange(len(y)), np.asarray(lists.value_lengths(), np.int64))
@@ -179,15 +177,18 @@ def held_out(doc_id) -> F.Column:
     return F.coalesce(F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")) % 4 == 2, F.lit(False))
 
 
-def learn(docs: DataFrame, labels: DataFrame) -> Machine:
-    """A machine from the labelled documents that are not held out; rows without a label of 0 or 1 are left out.
+def learn(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, scratch: Scratch | None = None) -> Machine:
+    """A machine from at most about ``rows`` labelled documents that are not held out, by hash of doc_id.
 
-    A doc_id labelled both ways counts once with each label. Null texts count as empty.
+    The chosen labels are few, so they go to the texts, and no text is shuffled. Rows without a label of 0 or 1 are left
+    out. A doc_id labelled both ways counts once with each label. Null texts count as empty.
     """
-    marks = require(labels, "doc_id", "toxic").where("toxic in (0, 1)").distinct()
-    texts = require(docs, "doc_id", "text").withColumn("doc_id", F.col("doc_id").cast("long"))
-    rows = texts.where(~held_out(F.col("doc_id"))).join(marks, "doc_id")
-    return train_machine(rows.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), F.col("toxic").cast("int").alias("toxic")))
+    scratch = scratch or Scratch(docs.sparkSession, "toxicity")
+    marks = require(labels, "doc_id", "toxic").where("toxic in (0, 1) and doc_id is not null").where(~held_out(F.col("doc_id"))).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).distinct()
+    n = marks.count()
+    chosen = marks.where(F.pmod(F.xxhash64("doc_id", F.lit(13)), F.lit(1 << 30)) < int(min(1.0, rows / max(n, 1)) * (1 << 30)))
+    texts = require(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    return train_machine(scratch.save(texts.join(F.broadcast(chosen), "doc_id"), "train"))
 
 
 def op3_toxicity_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
