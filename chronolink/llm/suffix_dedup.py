@@ -29,7 +29,7 @@ from .scratch import Scratch, require
 
 K = 32
 SLICE = 2 << 20
-PIECE = 16  # strings of a piece of an open run
+PIECE = 8  # strings of a piece of an open run
 RUN, OPEN, REPEAT, MARK, OLD_RUN, OLD_MARK = range(6)
 ROW = "kind int, key long, run long, doc long, s0 long, s1 long"
 PIECES = ROW + ", piece long, ahead long, strings array<int>"
@@ -205,6 +205,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, batches: int = 3, scratch
 
     keyed = docs.select(F.coalesce("doc_id", F.lit(-(2**63))).alias("doc"), "doc_id", "text")
     again = scratch.save(_open_pieces(keyed, verdicts, length), "pieces")
+    scratch.tidy()
     gone = verdicts.where(F.col("verdict") == REPEAT).select("doc", "s0", "s1").unionByName(again.where(F.col("verdict") == REPEAT).select("doc", "s0", "s1"))
     gone = scratch.save(gone.unionByName(_open_strings(again.where(F.col("verdict") == OPEN))), "gone")
     scratch.drop("pieces")
