@@ -42,7 +42,7 @@ bounds AS (SELECT attr, max(life) AS l FROM (SELECT entity_id, attr, max(e)-min(
 RECORDS = """, rec AS (SELECT concat_ws('-', l_orderkey, l_linenumber, l_partkey, l_suppkey, strftime(l_shipdate, '%Y-%m-%d')) AS record_id, CASE WHEN l_linenumber<=3 THEN 'registry' WHEN l_linenumber<=5 THEN 'network' ELSE 'feed' END AS source,
   o.entity_id, CAST(o.t + CASE WHEN l_linenumber<=3 THEN 0 WHEN l_linenumber<=5 THEN CASE WHEN l_partkey%7=0 THEN 4 ELSE 0 END ELSE CASE WHEN l_partkey%4=0 THEN 0 ELSE 2+l_partkey%4 END END AS INT) AS t, o.attr, o.value
   FROM lineitem JOIN olong o ON l_orderkey=o.o_orderkey)"""
-DELAYS = """, dly AS (SELECT r.entity_id, r.record_id, r.source, r.attr, r.value, r.t, r.t - max(least(p.e, r.t)) AS eta FROM rec r LEFT JOIN prof p ON p.entity_id=r.entity_id AND p.attr=r.attr AND list_contains(p.vals, r.value) AND p.b<=r.t GROUP BY r.entity_id, r.record_id, r.source, r.attr, r.value, r.t),
+DELAYS = """, dly AS (SELECT r.entity_id, r.record_id, r.source, r.attr, r.value, r.t, r.t - max(CASE WHEN p.e IS NOT NULL THEN least(p.e, r.t) END) AS eta FROM rec r LEFT JOIN prof p ON p.entity_id=r.entity_id AND p.attr=r.attr AND list_contains(p.vals, r.value) AND p.b<=r.t GROUP BY r.entity_id, r.record_id, r.source, r.attr, r.value, r.t),
 dist AS (SELECT source, attr, eta, count(*) AS n, count(*)/sum(count(*)) OVER (PARTITION BY source, attr) AS p FROM dly WHERE eta IS NOT NULL GROUP BY source, attr, eta)"""
 TRAIN = "prof AS (SELECT * FROM prof0 WHERE entity_id%2=0)"
 
