@@ -28,12 +28,15 @@ def interval_join(left: DataFrame, right: DataFrame, keys: list[str], bin_width:
     return met.where(F.floor(F.greatest("b", "b2") / bin_width) == F.col("bin")).drop("bin")
 
 
-def as_of(left: DataFrame, right: DataFrame, keys: list[str], t: str, value: str) -> DataFrame:
-    """Adds the right side's last ``value`` at or before t to each left row: one sort, no pairs."""
-    both = left.withColumn("_r", F.lit(1)).withColumn("_v", F.lit(None).cast(right.schema[value].dataType)).select(*left.columns, "_r", "_v")
-    other = right.select(*[F.col(c) if c in (*keys, t) else F.lit(None).cast(left.schema[c].dataType).alias(c) for c in left.columns], F.lit(0).alias("_r"), F.col(value).alias("_v"))
+def as_of(left: DataFrame, right: DataFrame, keys: list[str], t: str, value: str, tolerance: int | None = None) -> DataFrame:
+    """Adds the right side's last ``value`` at or before t, not older than ``tolerance``, to each left row: one sort, no pairs."""
+    seen = F.when(F.col(value).isNotNull(), F.struct(F.col(t).alias("at"), F.col(value).alias("is")))
+    both = left.select(*left.columns, F.lit(1).alias("_r"), F.lit(None).cast(right.select(seen.alias("x")).schema["x"].dataType).alias("_v"))
+    other = right.select(*[F.col(c) if c in (*keys, t) else F.lit(None).cast(left.schema[c].dataType).alias(c) for c in left.columns], F.lit(0).alias("_r"), seen.alias("_v"))
     w = Window.partitionBy(*keys).orderBy(t, "_r").rowsBetween(Window.unboundedPreceding, 0)
-    return both.unionByName(other).withColumn(value, F.last("_v", ignorenulls=True).over(w)).where("_r = 1").drop("_r", "_v")
+    last = both.unionByName(other).withColumn("_v", F.last("_v", ignorenulls=True).over(w)).where("_r = 1")
+    near = F.lit(True) if tolerance is None else F.col(t) - F.col("_v.at") <= tolerance
+    return last.withColumn(value, F.when(near, F.col("_v.is"))).drop("_r", "_v")
 
 
 def semi(left: DataFrame, right: DataFrame, keys: list[str]) -> DataFrame:
@@ -44,6 +47,22 @@ def anti(left: DataFrame, right: DataFrame, keys: list[str]) -> DataFrame:
     return left.join(right.select(*keys).distinct(), keys, "left_anti")
 
 
+def _present(left: DataFrame, right: DataFrame, keys: list[str]) -> DataFrame:
+    """Keys of either side with the sides that have them; nulls equal each other, as grouping has it."""
+    sides = left.select(*keys, F.lit(1).alias("l"), F.lit(0).alias("r")).unionByName(right.select(*keys, F.lit(0).alias("l"), F.lit(1).alias("r")))
+    return sides.groupBy(*keys).agg(F.max("l").alias("l"), F.max("r").alias("r"))
+
+
+def intersection(left: DataFrame, right: DataFrame, keys: list[str]) -> DataFrame:
+    """Distinct keys that both sides have, nulls included: one shuffle, both sides combined before it."""
+    return _present(left, right, keys).where("l = 1 and r = 1").select(*keys)
+
+
+def difference(left: DataFrame, right: DataFrame, keys: list[str]) -> DataFrame:
+    """Distinct keys that only the left side has, nulls included."""
+    return _present(left, right, keys).where("l = 1 and r = 0").select(*keys)
+
+
 def top_k(df: DataFrame, keys: list[str], order: list[Column], k: int) -> DataFrame:
     return df.withColumn("rank", F.row_number().over(Window.partitionBy(*keys).orderBy(*order))).where(F.col("rank") <= k)
 

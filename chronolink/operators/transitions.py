@@ -116,16 +116,20 @@ def derive(counts: DataFrame, bounds: DataFrame, rare: DataFrame | None = None)
     return TransitionModel(pairs.select(*PAIR, "n", "p"), rows, cols, totals, bounds)
 
 
-def lookup(queries: DataFrame, model: TransitionModel, unseen_cap: str | None = None) -> DataFrame:
+def lookup(queries: DataFrame, model: TransitionModel, unseen_cap: str | None = None, empty: str = "zero") -> DataFrame:
     """Adds p and rule to rows with (attr, dt, v, v2): zero, seen, or which of the unseen cases applied.
 
     A difference of 0 is certain; one of the attribute's longest lifespan or more counts as one less than that. An
-    empty table gives 0. ``unseen_cap='half_min'`` halves the least seen probability, so that an unseen
-    transition never is as likely as a seen one.
+    empty table gives 0, or with ``empty='nearest'`` leaves the word to the closest smaller difference that has data.
+    ``unseen_cap='half_min'`` halves the least seen probability, so that an unseen transition never is as likely
+    as a seen one.
     """
     at = ["attr", "k"]
     key = lambda df: df.withColumnRenamed("dt", "k")
     q = queries.join(F.broadcast(model.bounds), "attr", "left").withColumn("k", F.least("dt", F.col("max_lifespan") - 1))
+    if empty == "nearest":  # one short list an attribute: its differences are fewer than its longest lifespan
+        known = model.totals.groupBy("attr").agg(F.collect_list("dt").alias("known"))
+        q = q.join(F.broadcast(known), "attr", "left").withColumn("k", F.coalesce(F.array_max(F.filter("known", lambda d: d <= F.col("k"))), "k"))
     q = q.join(key(model.pairs).select(*at, "v", "v2", F.col("p").alias("p_seen")), [*at, "v", "v2"], "left")
     q = q.join(key(model.rows).select(*at, "v", "min_p"), [*at, "v"], "left").join(key(model.cols).select(*at, "v2", "p_prior"), [*at, "v2"], "left")
     q = q.join(key(model.totals).select(*at, "p_same", "p_diff"), at, "left")

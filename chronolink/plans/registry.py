@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions import similarity
+from ..functions import similarity, tables
 from ..operators import baselines, clustering, freshness, generalise, matching, metrics, relational, timeline, transitions
 from ..sources.tables import read_table
 from . import pipeline
@@ -383,7 +383,7 @@ query("fact_set_ops", "op:s n:l", f"WITH {FACTS}, a AS (SELECT DISTINCT entity_i
 def _set_ops(f: DataFrame) -> DataFrame:
     a, b = (f.where(c).select("entity_id", "value").distinct() for c in ("t <= 13", "t > 13"))
     count = lambda df, op: df.agg(F.count("*").alias("n")).withColumn("op", F.lit(op))
-    return count(relational.semi(a, b, ["entity_id", "value"]), "both").unionByName(count(relational.anti(a, b, ["entity_id", "value"]), "lost")).unionByName(count(a.union(b).distinct(), "any"))
+    return count(relational.intersection(a, b, ["entity_id", "value"]), "both").unionByName(count(relational.difference(a, b, ["entity_id", "value"]), "lost")).unionByName(count(a.union(b).distinct(), "any"))
 
 
 @query("wide_to_long", "o_orderkey:l attr:s value:s", "SELECT o_orderkey, 'o_orderstatus' AS attr, o_orderstatus AS value FROM orders WHERE o_orderstatus<>'' UNION ALL SELECT o_orderkey, 'o_orderpriority', o_orderpriority FROM orders WHERE o_orderpriority<>''")
@@ -406,3 +406,29 @@ def _overlap(s, sf):
 
 
 query("name_soundex_blocks", "code:s n:l")(lambda s, sf: similarity.soundex_blocks(read_table(s, sf, "part"), "p_name").groupBy("code").agg(F.count("*").alias("n")))
+
+_PAIRS = "pp AS (SELECT x.attr, greatest(1, y.b-x.e) AS low, y.e-x.b AS high FROM prof x JOIN prof y ON x.entity_id=y.entity_id AND x.attr=y.attr AND x.b<=y.b)"
+
+
+@query("triple_pair_ranges", "attr:s low:l high:l n:l", f"WITH {FACTS}{OBSERVED}, {_PAIRS} SELECT attr, low, high, count(*) AS n FROM pp WHERE low<=high GROUP BY ALL")
+def _pair_ranges(s, sf):
+    tables.register(s)
+    seq = w.observed_profiles(s, sf).groupBy("entity_id", "attr").agg(F.collect_list(F.struct("b", "e")).alias("seq"))
+    return s.sql("select q.attr, low, high, count(*) as n from {q} q, lateral triple_pairs(q.seq) group by q.attr, low, high", q=seq)
+
+
+query("cost_counters", "attr:s sequences:l triple_pairs:l instant_pairs:l", f"WITH {FACTS}{OBSERVED}, tp AS (SELECT x.attr, count(*) AS triple_pairs FROM prof x JOIN prof y ON x.entity_id=y.entity_id AND x.attr=y.attr AND x.b<=y.b GROUP BY ALL), h AS (SELECT entity_id, attr, unnest(range(b, e+1)) AS t FROM prof), ip AS (SELECT x.attr, count(*) AS instant_pairs FROM h x JOIN h y ON x.entity_id=y.entity_id AND x.attr=y.attr AND x.t<y.t GROUP BY ALL), sq AS (SELECT attr, count(DISTINCT entity_id) AS sequences FROM prof GROUP BY ALL) SELECT * FROM sq JOIN tp USING (attr) JOIN ip USING (attr)")(lambda s, sf: metrics.cost_counters(w.observed_profiles(s, sf)))
+
+
+@query("as_of_recent", "entity_id:l record_id:s t:l status:s", f"WITH {FACTS}{RECORDS}, s AS (SELECT entity_id, t, max(value) AS status FROM facts WHERE attr='status' GROUP BY ALL), l AS (SELECT DISTINCT entity_id, record_id, t FROM rec WHERE source='feed') SELECT l.entity_id, l.record_id, l.t, max_by(s.status, s.t) AS status FROM l LEFT JOIN s ON s.entity_id=l.entity_id AND s.t<=l.t AND s.t>=l.t-2 GROUP BY ALL")
+def _recent(s, sf):
+    status = w.facts(s, sf, False).where("attr = 'status'").groupBy("entity_id", "t").agg(F.max("value").alias("status"))
+    left = w.matched(w.records(s, sf)).where("source = 'feed'").select("entity_id", "record_id", "t").distinct()
+    return relational.as_of(left, status, ["entity_id"], "t", "status", 2)
+
+
+query("augment_anew", LOG)(lambda s, sf: _augment(s, sf, "anew").log)
+query("threshold_curve", "lam:d found:l hit:l wanted:l precision:d recall:d")(lambda s, sf: pipeline.threshold_curve(pipeline.setting(s, sf)))
+query("model_ablation", "model:s micro_precision:d micro_recall:d")(lambda s, sf: pipeline.model_ablation(s, sf))
+query("repeated_comparison", "method:s micro_precision:d micro_recall:d micro_accuracy:d micro_completeness:d")(lambda s, sf: pipeline.repeated(s, sf))
+query("phase_runtimes", "method:s phase:s seconds:d")(lambda s, sf: pipeline.phase_runtimes(s, sf))
