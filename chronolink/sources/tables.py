@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import dataclasses
+import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -32,3 +33,20 @@ def save_parts(parts, path: str, by: str = "attr") -> None:
 
 def load_parts(spark: SparkSession, kind, path: str):
     return kind(**{f.name: spark.read.parquet(f"{path}/{f.name}") for f in dataclasses.fields(kind)})
+
+
+def settle(df: DataFrame) -> DataFrame:
+    """Computes ``df`` once and cuts its lineage, in the folder of ``spark.checkpoint.dir`` that all executors share.
+
+    Only where that setting is missing, as in tests on one machine, a temporary folder stands in.
+    """
+    spark = df.sparkSession
+    sc = spark.sparkContext
+    if sc._jsc.sc().getCheckpointDir().isEmpty():
+        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="chronolink-"))
+    return df.checkpoint()
+
+
+def settle_parts(parts):
+    """A dataclass of DataFrames, each settled."""
+    return dataclasses.replace(parts, **{f.name: settle(getattr(parts, f.name)) for f in dataclasses.fields(parts)})
