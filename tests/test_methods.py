@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from chronolink.functions.similarity import jaro_winkler
-from chronolink.operators import clustering, freshness, matching, timeline, transitions
+from chronolink.operators import clustering, freshness, matching, relational, timeline, transitions
 from chronolink.plans import registry
 
 SF = "/root/testdata/sf0.001"
@@ -109,3 +109,27 @@ def test_jaro_winkler():
 @pytest.mark.parametrize("name", sorted(registry.ORACLES))
 def test_against_sql(spark, name):
     assert compare.spark_rows(registry.QUERIES[name](spark, SF)) == compare.sql_rows(registry.ORACLES[name], SF)
+
+
+def test_surrounding_operators(spark):
+    left = spark.createDataFrame([(1, 5), (1, 9), (2, 5)], "k int, t int")
+    right = spark.createDataFrame([(1, 4, "a"), (1, 6, None), (2, 6, "b")], "k int, t int, v string")
+    found = lambda tol: {(r.k, r.t): r.v for r in relational.as_of(left, right, ["k"], "t", "v", tol).collect()}
+    assert found(None) == {(1, 5): "a", (1, 9): "a", (2, 5): None}
+    assert found(2) == {(1, 5): "a", (1, 9): None, (2, 5): None}
+    a = spark.createDataFrame([(1,), (1,), (None,), (2,)], "k int")
+    b = spark.createDataFrame([(None,), (2,), (3,)], "k int")
+    assert {r.k for r in relational.intersection(a, b, ["k"]).collect()} == {None, 2}
+    assert [r.k for r in relational.difference(a, b, ["k"]).collect()] == [1]
+
+
+def test_nearest_table(spark):
+    counts = spark.createDataFrame([("title", 1, "A", "B", 3), ("title", 5, "A", "B", 1)], "attr string, dt int, v string, v2 string, n long")
+    model = transitions.derive(counts, spark.createDataFrame([("title", 6)], "attr string, max_lifespan int"))
+    asked = spark.createDataFrame([("title", 3, "A", "B")], "attr string, dt int, v string, v2 string")
+    assert [transitions.lookup(asked, model, empty=x).first().p for x in ("zero", "nearest")] == [0.0, 1.0]
+
+
+def test_anew_agrees_with_incremental(spark):
+    rows = [{tuple(r) for r in registry.QUERIES[n](spark, SF).collect()} for n in ("augment_grouped", "augment_anew")]
+    assert rows[0] == rows[1] != set()
