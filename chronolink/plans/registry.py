@@ -13,7 +13,8 @@ from pyspark.sql import functions as F
 
 from ..functions import similarity, tables
 from ..operators import baselines, clustering, freshness, generalise, matching, metrics, relational, timeline, transitions
-from ..sources.tables import read_table
+from ..sources.tables import drain, read_table, settle, stream_table
+from ..streaming import maintenance
 from . import pipeline
 from . import workloads as w
 
@@ -122,7 +123,7 @@ def _merge(s, sf):
 
 def _model(s, sf, rare=None) -> transitions.TransitionModel:
     p = w.observed_profiles(s, sf)
-    return transitions.derive(transitions.count_transitions(p), timeline.max_lifespan(p), rare)
+    return transitions.derive(settle(transitions.count_transitions(p)), timeline.max_lifespan(p), rare)  # four parts read the counts
 
 
 M = f"WITH {FACTS}{OBSERVED}{INSTANTS}{COUNTS}{MODEL}"
@@ -135,9 +136,8 @@ _PROBE = "probe AS (SELECT 'priority' AS attr, dt, v, v2 FROM (VALUES (0),(1),(3
 
 @query("transition_lookup_cases", "attr:s dt:l v:s v2:s p:d", f"{M}, {_PROBE} SELECT attr, dt, v, v2, {_look('p', 'q.dt', 'q.v', 'q.v2', 'q.attr')} FROM probe q")
 def _lookup(s, sf):
-    values = read_table(s, sf, "orders").select(F.col("o_orderpriority").alias("v")).distinct().union(s.createDataFrame([("X",), ("Y",)], "v string"))
-    dts = s.createDataFrame([(0,), (1,), (3,), (8,), (40,)], "dt int")
-    probe = dts.crossJoin(values).crossJoin(values.withColumnRenamed("v", "v2")).withColumn("attr", F.lit("priority"))
+    values = read_table(s, sf, "orders").agg(F.array_union(F.collect_set("o_orderpriority"), F.lit(["X", "Y"])).alias("all"))
+    probe = values.select("all", F.explode(F.lit([0, 1, 3, 8, 40])).alias("dt")).select("all", "dt", F.explode("all").alias("v")).select(F.lit("priority").alias("attr"), "dt", "v", F.explode("all").alias("v2"))
     return transitions.lookup(probe, _model(s, sf))
 
 
@@ -432,3 +432,21 @@ query("threshold_curve", "lam:d found:l hit:l wanted:l precision:d recall:d")(la
 query("model_ablation", "model:s micro_precision:d micro_recall:d")(lambda s, sf: pipeline.model_ablation(s, sf))
 query("repeated_comparison", "method:s micro_precision:d micro_recall:d micro_accuracy:d micro_completeness:d")(lambda s, sf: pipeline.repeated(s, sf))
 query("phase_runtimes", "method:s phase:s seconds:d")(lambda s, sf: pipeline.phase_runtimes(s, sf))
+query("pruning_ablation", "pruning:s micro_precision:d micro_recall:d")(lambda s, sf: pipeline.pruning_ablation(pipeline.setting(s, sf)))
+query("single_source_comparison", "method:s micro_precision:d micro_recall:d micro_accuracy:d micro_completeness:d")(lambda s, sf: pipeline.compare(pipeline.single_source_setting(s, sf)))
+
+# --- the same statistics kept up to date on streams ----------------------------------------------------------------------
+
+query("stream_windows", "event_type:s start:s n:l", ORACLES["event_windows"])(lambda s, sf: drain(maintenance.source_windows(stream_table(s, sf, "events"), "6 hours"), "complete", "windows").select("event_type", F.date_format("window.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "n"))
+
+
+@query("stream_delays", "source:s attr:s eta:l n:l", f"{D} SELECT source, attr, eta, n FROM dist")
+def _stream_delays(s, sf):
+    recs = w.matched(w.records(s, sf, lines=stream_table(s, sf, "lineitem"))).withColumn("value", F.explode("vals"))
+    return drain(maintenance.running_delays(recs, w.observed_profiles(s, sf)), "complete", "delays")
+
+
+@query("stream_transitions", CNT, f"WITH {_EV}{OBSERVED}{INSTANTS}{COUNTS} SELECT * FROM cnt")
+def _stream_transitions(s, sf):
+    facts = w.event_facts(s, sf, stream_table(s, sf, "events")).where("attr = 'type'")
+    return transitions.counts_from_points(drain(maintenance.running_transitions(facts), "append", "points"))

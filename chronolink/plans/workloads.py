@@ -58,13 +58,13 @@ def names(spark: SparkSession, sf: str, split: bool = False) -> DataFrame:
     return c.select(F.col("c_custkey").alias("entity_id"), F.concat_ws("-", *parts).alias("name"))
 
 
-def records(spark: SparkSession, sf: str, split: bool = False) -> DataFrame:
+def records(spark: SparkSession, sf: str, split: bool = False, lines: DataFrame | None = None) -> DataFrame:
     """Planted sources: (record_id, owner, name, source, t, attr, vals), one record a line item, dated with its source's lag.
 
     Lines 1-3 are of the registry, without lag; 4-5 of the network, four quarters late for every seventh part; 6-7
-    of the feed, on time for every fourth part and else two quarters and more late.
+    of the feed, on time for every fourth part and else two quarters and more late. ``lines`` may be a stream.
     """
-    line = read_table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate")
+    line = (read_table(spark, sf, "lineitem") if lines is None else lines).select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate")
     source = F.when(F.col("l_linenumber") <= 3, "registry").when(F.col("l_linenumber") <= 5, "network").otherwise("feed")
     part = F.col("l_partkey")
     lag = F.when(F.col("l_linenumber") <= 3, 0).when(F.col("l_linenumber") <= 5, F.when(part % 7 == 0, 4).otherwise(0)).otherwise(F.when(part % 4 == 0, 0).otherwise(2 + part % 4))
@@ -75,6 +75,12 @@ def records(spark: SparkSession, sf: str, split: bool = False) -> DataFrame:
     return rows.select("record_id", F.col("entity_id").alias("owner"), "name", "source", (F.col("t") + F.col("lag")).cast("int").alias("t"), "attr", F.array("value").alias("vals"))
 
 
+def single_source_records(spark: SparkSession, sf: str, split: bool = False) -> DataFrame:
+    """As ``records``, one record an order, all from the registry and all up to date."""
+    long = orders_long(spark, sf).join(names(spark, sf, split), "entity_id")
+    return long.select(F.col("o_orderkey").cast("string").alias("record_id"), F.col("entity_id").alias("owner"), "name", F.lit("registry").alias("source"), "t", "attr", F.array("value").alias("vals"))
+
+
 def natural_records(spark: SparkSession, sf: str) -> DataFrame:
     """Sources with natural delays: (entity_id, record_id, source, t, attr, vals), source the supplier's region, t the shipping quarter."""
     line = read_table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate")
@@ -100,9 +106,9 @@ def conversation_roles(spark: SparkSession, sf: str) -> DataFrame:
     return timeline.observed(c)
 
 
-def event_facts(spark: SparkSession, sf: str) -> DataFrame:
-    """(entity_id, attr, value, t) of users by day: event type, band of the value, k of the properties."""
-    e = read_table(spark, sf, "events")
+def event_facts(spark: SparkSession, sf: str, events: DataFrame | None = None) -> DataFrame:
+    """(entity_id, attr, value, t) of users by day: event type, band of the value, k of the properties. ``events`` may be a stream."""
+    e = read_table(spark, sf, "events") if events is None else events
     day = timeline.instant(F.col("ts"), "day", 2024)
     k = F.get_json_object("props", "$.k")
     wide = e.select(F.col("user_id").alias("entity_id"), day.alias("t"), F.col("event_type").alias("type"), bucket(F.col("value"), [25.0, 50.0, 75.0, 100.0]).alias("band"), k.alias("k"))

@@ -10,17 +10,22 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState
 
 
+def _timed(stream: DataFrame, late: str) -> DataFrame:
+    """The stream with a watermark on ``ts``; one without zone is read in the session's."""
+    return stream.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
+
+
 def source_windows(stream: DataFrame, size: str, slide: str | None = None, late: str = "1 hour") -> DataFrame:
     """Events by type in tumbling or sliding windows of ``ts``."""
-    return stream.withWatermark("ts", late).groupBy(F.window("ts", size, slide), "event_type").agg(F.count("*").alias("n"), F.sum("value").alias("total"))
+    return _timed(stream, late).groupBy(F.window("ts", size, slide), "event_type").agg(F.count("*").alias("n"), F.sum("value").alias("total"))
 
 
 def user_sessions(stream: DataFrame, gap: str, late: str = "1 hour") -> DataFrame:
-    return stream.withWatermark("ts", late).groupBy(F.session_window("ts", gap), "user_id").agg(F.count("*").alias("n"))
+    return _timed(stream, late).groupBy(F.session_window("ts", gap), "user_id").agg(F.count("*").alias("n"))
 
 
 def dedup(stream: DataFrame, keys: list[str], late: str = "1 hour") -> DataFrame:
-    return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(keys)
+    return _timed(stream, late).dropDuplicatesWithinWatermark(keys)
 
 
 def running_delays(stream: DataFrame, profiles: DataFrame) -> DataFrame:
