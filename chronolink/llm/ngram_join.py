@@ -145,7 +145,8 @@ def _candidates(both: DataFrame, classes: DataFrame, percent: int, scratch: Scra
     # a token of one class only came from copies in several tasks
     real = cand.groupBy("token").agg(F.min("class_id").alias("a"), F.max("class_id").alias("b"), F.count("*").alias("m")).where("a <> b").select("token", "m")
     cand = cand.join(real.hint("merge"), "token").join(classes.select("class_id", "n").hint("merge"), "class_id")
-    enough = cand.groupBy("class_id").agg(F.count("*").alias("k"), F.first("n").alias("n")).where((F.col("k") >= SHARED) | (F.col("n") < SMALL)).select("class_id")
+    # SHARED n-grams may be asked only of sets whose every partner has the longer prefix too
+    enough = cand.groupBy("class_id").agg(F.count("*").alias("k"), F.first("n").alias("n")).where((F.col("k") >= SHARED) | (F.ceil(F.col("n") * percent / 100) < SMALL)).select("class_id")
     cand = scratch.save(cand.join(enough, "class_id").select("token", "class_id", "m"), "candidates")
     del tokens, shared, real, enough
     scratch.tidy()

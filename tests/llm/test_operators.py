@@ -79,6 +79,17 @@ def test_jaccard_small_sets(spark):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.jaccard_groups(df).collect()} == brute_groups(texts)
 
 
+def test_jaccard_across_prefix_sizes(spark):
+    """Lone pairs of 7 and 8, 6 and 8, 7 and 9 shingles: the smaller set has the short prefix, the larger one the long."""
+    texts = {}
+    for k, (a, b) in enumerate([(7, 8), (6, 8), (7, 9)] * 4):
+        words = [f"w{k}x{i}" for i in range(b + 4)]
+        texts |= {2 * k: " ".join(words), 2 * k + 1: " ".join(words[: a + 4])}
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.jaccard_groups(df).collect()}
+    assert got == brute_groups(texts) and all(got[i][1] == i - i % 2 for i in got)
+
+
 def test_media_round_trip(spark, sf, texts):
     out = mjpeg.as_media(spark.read.parquet(f"{sf}/documents.parquet")).collect()
     for r in out:
