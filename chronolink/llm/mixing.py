@@ -38,27 +38,38 @@ def targets(sizes: DataFrame, weights: tuple[float, ...] = (3, 1, 2), share: flo
     return by.select("source", "weight", "source_size", F.when(full, F.col("room")).otherwise(F.col("weight") * level["level"]).alias("target"))
 
 
-def duals(histogram: DataFrame, aims: DataFrame, scratch: Scratch, cap: float = 2.0, most: int = 30) -> DataFrame:
-    """(source, dual) by Newton steps; a source at 0 or at its cap has none (null)."""
+def duals(histogram: DataFrame, aims: DataFrame, scratch: Scratch, cap: float = 2.0, most: int = 200) -> DataFrame:
+    """(source, dual) by safeguarded Newton steps; a source at 0 or at its cap has none (null).
+
+    A source's total grows with its dual, so each pass narrows the bracket of its root. Until both ends are known
+    a step's reach doubles; afterwards a step that leaves the bracket, or follows one that did not halve the
+    error, becomes a bisection. Duals that miss their targets after ``most`` passes are an error.
+    """
     part = F.col("target") / (F.col("source_size") * cap)
     open_ = aims.where((F.col("target") > 0) & (part < 1 - 1e-12))
     mean = histogram.groupBy("source").agg((F.sum(F.col("n") * F.col("size") * F.col("size")) / F.sum(F.col("n") * F.col("size"))).alias("mean"))
-    now = open_.join(mean, open_.source.eqNullSafe(mean.source)).select(open_.source, "target", "mean", F.ln(part / (1 - part)).alias("dual"))
-    now = scratch.save(now, "dual0")
+    none = F.lit(None).cast("double")
+    start = open_.join(mean, open_.source.eqNullSafe(mean.source)).select(open_.source, "target", "mean", F.ln(part / (1 - part)).alias("dual"), none.alias("low"), none.alias("high"), F.lit(1.5).alias("reach"), none.alias("last"))
+    now = scratch.save(start, "dual0")
     for k in range(1, most + 1):
         x = F.col("size") / F.col("mean")
         p = 1 / (1 + F.exp(-F.col("dual") * x))
         each = histogram.join(now.withColumnRenamed("source", "s"), F.col("source").eqNullSafe(F.col("s")))
-        sums = each.groupBy("source", "target", "mean", "dual").agg(F.sum(F.col("n") * F.col("size") * p * cap).alias("got"), F.sum(F.col("n") * F.col("size") * x * p * (1 - p) * cap).alias("slope"))
-        step = (F.col("target") - F.col("got")) / F.greatest("slope", F.lit(1e-12))
-        moved = sums.select("source", "target", "mean", (F.col("dual") + F.greatest(F.lit(-1.5), F.least(F.lit(1.5), step))).alias("dual"), F.abs(F.col("target") - F.col("got")).alias("off"))
+        sums = each.groupBy("source", "target", "mean", "dual", "low", "high", "reach", "last").agg(F.sum(F.col("n") * F.col("size") * p * cap).alias("got"), F.sum(F.col("n") * F.col("size") * x * p * (1 - p) * cap).alias("slope"))
+        sums = sums.withColumn("miss", F.col("target") - F.col("got")).withColumn("off", F.abs("miss") / F.col("target"))
+        sums = sums.withColumn("low", F.when(F.col("miss") > 0, F.col("dual")).otherwise(F.col("low"))).withColumn("high", F.when(F.col("miss") <= 0, F.col("dual")).otherwise(F.col("high")))
+        reach = F.col("reach")
+        newton = F.col("dual") + F.greatest(-reach, F.least(reach, F.col("miss") / F.greatest("slope", F.lit(1e-12))))
+        closed = F.col("low").isNotNull() & F.col("high").isNotNull()
+        good = (newton > F.col("low")) & (newton < F.col("high")) & (F.col("last").isNull() | (F.col("off") <= 0.5 * F.col("last")))
+        dual = F.when(F.col("off") < 1e-9, F.col("dual")).when(closed & ~good, (F.col("low") + F.col("high")) / 2).otherwise(newton)
+        moved = sums.select("source", "target", "mean", dual.alias("dual"), "low", "high", F.when(closed, reach).otherwise(2 * reach).alias("reach"), F.col("off").alias("last"))
         now = scratch.save(moved, f"dual{k}")
         scratch.drop(f"dual{k - 1}")
-        off = now.agg(F.max(F.col("off") / F.col("target"))).first()[0]
-        now = now.drop("off")
+        off = now.agg(F.max("last")).first()[0]
         if off is None or off < 1e-9:
-            break
-    return now.select("source", "dual", "mean")
+            return now.select("source", "dual", "mean")
+    raise ArithmeticError(f"a source misses its target by {off:.3g} of it after {most} passes")
 
 
 def mix(docs: DataFrame, weights: tuple[float, ...] = (3, 1, 2), share: float = 1.5, cap: int = 2, scratch: Scratch | None = None) -> DataFrame:

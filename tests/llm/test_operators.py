@@ -1,6 +1,7 @@
 """Text operators against brute force on small tables, and on awkward rows."""
 
 import hashlib
+import math
 import re
 import zlib
 
@@ -189,6 +190,19 @@ def test_mix(spark, sf):
     assert ((by.taken - by.target).abs() <= by.most).all() and (rows.taken <= 2 * rows["size"]).all()
 
 
+def test_duals_reach_far_roots(spark):
+    """A few very long documents among many short ones need duals far from zero."""
+    rows = [("a", 20_000, 50), ("a", 150, 6_000), ("b", 1_000_000, 1), ("b", 200, 5_000), ("c", 20_000, 50), ("c", 150, 6_000)]
+    aims = [("a", 1_900_000, 380_000.0), ("b", 2_000_000, 800_000.0), ("c", 1_900_000, 3_420_000.0)]
+    histogram = spark.createDataFrame(rows, "source string, size long, n long").coalesce(1)
+    found = mixing.duals(histogram, spark.createDataFrame(aims, "source string, source_size long, target double"), mixing.Scratch(spark, "test"))
+    duals = {r.source: r for r in found.collect()}
+    for source, _, target in aims:
+        d = duals[source]
+        got = sum(n * size * 2 / (1 + math.exp(min(700, -d.dual * size / d["mean"]))) for s, size, n in rows if s == source)
+        assert abs(got - target) < 1e-6 * target
+
+
 def test_pages(spark, sf):
     pages = {r.page_id: r.html for r in spark.read.parquet(f"{sf}/pages.parquet").collect()}
     for r in wrappers.op10_html_wrappers(spark, sf).collect():
