@@ -218,6 +218,20 @@ def test_page_parts():
     assert wrappers.extract(None) == wrappers.extract("") == ""
 
 
+def test_region_keeps_all_main_text():
+    def words(k, n):
+        return " ".join(f"w{k}x{i}" for i in range(n))
+
+    parted = [f'<body><div class="content"><div class="body"><p>{words(k, 65)}</p></div><div class="more"><p>{words(-k, 35)}</p></div></div></body>' for k in range(1, 5)]
+    label = wrappers.region(wrappers.infer(parted))
+    assert label == "div.content" and wrappers.extract(parted[0], label) == f"{words(1, 65)}\n{words(-1, 35)}"
+    two = [f'<body><article class="a"><p>{words(k, 62)}</p></article><article class="b"><p>{words(-k, 38)}</p></article></body>' for k in range(1, 5)]
+    assert wrappers.extract(two[0], wrappers.region(wrappers.infer(two))) == f"{words(1, 62)}\n{words(-1, 38)}"
+    links = "".join(f'<p><a href="/{i}">link {i}</a></p>' for i in range(5))
+    alone = f'<body><div class="links">{links}</div><article><p>{words(1, 9)}</p></article></body>'
+    assert wrappers.extract(alone, wrappers.region(wrappers.infer([alone]))) == words(1, 9)
+
+
 def test_awkward_rows(spark, awkward):
     """Nulls, blanks, long texts, repeated rows and clashing columns: one row out for each row in."""
     n = len(ROWS)
