@@ -20,6 +20,7 @@ from .scratch import Scratch, require
 WIDTH = 8  # canonical words of a window
 LEAST = 4  # an item of fewer words is no evidence
 SHARE = 0.5  # of an item's windows that a document must have
+DRIFT = 4  # words by which the windows of one occurrence may be shifted against its middle
 FILTER_BITS = 24  # the prefilter's size, 2 MB; it grows with nothing
 #: Words that are units where they follow a number.
 UNITS = "mm cm m km in ft mi mg g kg t lb oz ml l s sec min h hr ms second seconds minute minutes hour hours day days week weeks month months year years meter meters metre metres mile miles gram grams liter liters litre litres dollar dollars usd eur euro euros gbp pound pounds cent cents percent degrees kmh mph".split()
@@ -116,7 +117,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, share: float = SHARE, scratch:
     """One row for each document and benchmark item that it contains.
 
     An item counts as contained if the document has at least ``share`` of its windows, counted by place, with
-    placeholder values that correspond one to one. Items of fewer than 4 words never match, items of
+    placeholder values that correspond one to one, within one occurrence or over the whole document. Items of fewer than 4 words never match, items of
     fewer than 8 match as a whole. Null and empty texts match nothing; an item or a document given twice counts once;
     rows without id are left out. Columns other than doc_id or item_id and text are ignored.
 
@@ -133,13 +134,21 @@ def leaks(docs: DataFrame, benchmark: DataFrame, share: float = SHARE, scratch:
     hits = found.select(F.col("id").alias("doc_id"), "window", F.col("place").alias("at"), F.col("slots").alias("doc_slots"))
     hits = hits.join(items.withColumnRenamed("id", "item_id"), "window").distinct()
     total = F.greatest(F.lit(1), F.col("n_words") - WIDTH + 1)
-    seen = hits.groupBy("doc_id", "item_id", F.col("place")).agg(F.max(total).alias("n_windows"), F.min_by(F.struct("slots", "doc_slots"), F.struct(F.col("slots") != F.col("doc_slots"), "at")).alias("s"))
+    # each occurrence is tested by itself, and the document as a whole as for passages torn apart
+    offset = F.col("at") - F.col("place")
+    anchors = F.concat(F.array(F.lit(None).cast("long")), F.sequence(offset - DRIFT, offset + DRIFT))
+    hits = hits.withColumn("offset", offset).withColumn("anchor", F.explode(anchors))
+    differ = F.col("slots") != F.col("doc_slots")
+    order = F.when(F.col("anchor").isNull(), F.struct(differ.cast("long").alias("x"), F.col("at").alias("y"))).otherwise(F.struct(F.abs(F.col("offset") - F.col("anchor")).alias("x"), F.col("at").alias("y")))
+    seen = hits.groupBy("doc_id", "item_id", "anchor", F.col("place")).agg(F.max(total).alias("n_windows"), F.min_by(F.struct("slots", "doc_slots"), order).alias("s"))
     pairs = F.arrays_zip(F.split("s.slots", "\x1f").alias("item"), F.split("s.doc_slots", "\x1f").alias("doc"))
-    both = seen.groupBy("doc_id", "item_id").agg(F.max("n_windows").alias("n_windows"), F.count("*").alias("n_found"), F.array_distinct(F.flatten(F.collect_list(F.when(F.col("s.slots") != "", pairs)))).alias("pairs"))
+    both = seen.groupBy("doc_id", "item_id", "anchor").agg(F.max("n_windows").alias("n_windows"), F.count("*").alias("n_found"), F.array_distinct(F.flatten(F.collect_list(F.when(F.col("s.slots") != "", pairs)))).alias("pairs"))
     one = lambda side: F.size(F.array_distinct(F.transform("pairs", lambda p: p[side])))
     fits = (one("item") == F.size("pairs")) & (one("doc") == F.size("pairs"))
     changed = F.size(F.filter("pairs", lambda p: p["item"] != p["doc"]))
-    return both.where(fits & (F.col("n_found") >= F.col("n_windows") * share)).select("doc_id", "item_id", "n_windows", "n_found", (F.col("n_found") / F.col("n_windows")).alias("share"), changed.alias("changed"))
+    fit = both.where(fits & (F.col("n_found") >= F.col("n_windows") * share))
+    best = fit.groupBy("doc_id", "item_id").agg(F.max("n_windows").alias("n_windows"), F.max(F.struct("n_found", (-changed).alias("same"))).alias("b"))
+    return best.select("doc_id", "item_id", "n_windows", F.col("b.n_found").alias("n_found"), (F.col("b.n_found") / F.col("n_windows")).alias("share"), (-F.col("b.same")).alias("changed"))
 
 
 def op7_template_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

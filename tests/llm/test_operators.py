@@ -165,6 +165,14 @@ def test_templates(spark):
     assert [(r.doc_id, r.item_id) for r in decontaminate.leaks(docs, items).collect()] == [(1, 7)]
 
 
+def test_two_variants_in_one_document(spark):
+    """Each variant corresponds by itself; windows of the one and of the other do not."""
+    ask = "At the weekly market {} has {} apples and then buys {} more of them from the old farmer, how many are there in the end?"
+    docs = spark.createDataFrame([(1, ask.format("Anna", 7, 4) + " " + "filler words in between " * 5 + ask.format("Tom", 5, 9)), (2, ask.format("Anna", 7, 7))], "doc_id long, text string")
+    items = spark.createDataFrame([(7, ask.format("Tom", 5, 3))], "item_id long, text string")
+    assert [(r.doc_id, r.item_id, r.share) for r in decontaminate.leaks(docs, items).collect()] == [(1, 7, 1.0)]
+
+
 def test_leaks_are_found(spark, sf, texts):
     items = {r.item_id: r.text for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()}
     want = {(d, i) for i, x in items.items() for d, t in texts.items() if x in t or x.upper() in t}
