@@ -95,10 +95,11 @@ def jaccard_groups(docs: DataFrame, width: int = 5, percent: int = 75, scratch:
     Two documents link when 100 * |intersection| >= percent * |union|. Words are runs of bytes other than space and 9
     to 13, A-Z lower-cased; a text with fewer words than ``width`` has its whole sequence as its one n-gram. Null,
     empty and blank texts have none, and link with nothing, not even each other. A null doc_id is kept, as
-    its own component (null). Rows with the same doc_id count as one node. Columns other than doc_id and
-    text are ignored.
+    its own component (null), and links with nothing. Rows with the same doc_id count as one node. Columns other
+    than doc_id and text are ignored. An empty table gives an empty one.
 
-    Returns doc_id, n_shingles, class_id, component_id, n_class (documents of that class).
+    Returns doc_id, n_shingles, component_id, class_id (the smallest doc_id with the same set), n_class (documents of
+    that class), n_links (other documents that it links with).
     """
     spark = docs.sparkSession
     docs = require(docs, "doc_id", "text").withColumn("doc_id", F.col("doc_id").cast("long"))
@@ -126,15 +127,20 @@ def jaccard_groups(docs: DataFrame, width: int = 5, percent: int = 75, scratch:
     fields = "doc_id long, n_shingles long, class_id long, prefix array<long>"
     both = scratch.save(docs.mapInArrow(prefixes, fields), "prefixes")
     base = scratch.save(both.drop("prefix"), "sizes")
-    classes = scratch.save(base.where("n_shingles > 0").groupBy("class_id").agg(F.min("doc_id").alias("doc_id"), F.max("n_shingles").alias("n"), F.count("*").alias("n_class")), "classes")
+    classes = scratch.save(base.where("n_shingles > 0 and doc_id is not null").groupBy("class_id").agg(F.min("doc_id").alias("doc_id"), F.max("n_shingles").alias("n"), F.count("*").alias("n_class")), "classes")
     blocks, pairs = _candidates(both, classes, percent, scratch)
     scratch.drop("prefixes", "shared", "candidates")
     scratch.tidy()
-    edges = _links(docs, order, blocks, pairs, width, percent, scratch)
-    found = components(edges, scratch)
-    out = base.select("doc_id", "n_shingles", "class_id").join(classes.select("class_id", F.col("doc_id").alias("first"), "n_class"), "class_id", "left").join(found, F.col("first") == found.node, "left")
-    own = F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.coalesce("component", "first"))
-    return out.select("doc_id", "n_shingles", "class_id", own.alias("component_id"), F.coalesce("n_class", F.lit(0)).cast("long").alias("n_class"))
+    links = scratch.save(_links(docs, order, blocks, pairs, width, percent, scratch), "links")
+    found = components(links.where("v is not null").select("u", "v"), scratch)
+    degree = links.where("v is null").groupBy(F.col("u").alias("node")).agg(F.sum("links").alias("links"))
+    of_class = classes.join(found.join(degree, "node", "left"), F.col("doc_id") == F.col("node"), "left")
+    of_class = of_class.select("class_id", F.col("doc_id").alias("first"), F.coalesce("component", "doc_id").alias("component"), "n_class", (F.col("n_class") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"))
+    out = base.select("doc_id", "n_shingles", "class_id").join(of_class, "class_id", "left")
+    alone = (F.col("n_shingles") == 0) | F.col("doc_id").isNull()
+    own = lambda c: F.when(alone, F.col("doc_id")).otherwise(F.col(c))
+    count = lambda c, empty: F.when(alone, F.lit(empty)).otherwise(F.col(c)).cast("long").alias(c)
+    return out.select("doc_id", "n_shingles", own("component").alias("component_id"), own("first").alias("class_id"), count("n_class", 1), count("n_links", 0))
 
 
 def _candidates(both: DataFrame, classes: DataFrame, percent: int, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
@@ -155,7 +161,7 @@ def _candidates(both: DataFrame, classes: DataFrame, percent: int, scratch: Scra
     # linked sets are at most one step of this scale apart
     scale = F.floor(F.ln("n") / math.log(100 / percent) + 1e-9)
     blocks = home.join(sizes, "home").join(classes, "class_id").withColumn("scale", scale)
-    blocks = scratch.save(blocks.select("class_id", F.xxhash64("home", "scale", F.pmod(F.xxhash64("class_id"), F.col("parts"))).alias("block"), "scale", "doc_id", "n"), "blocks")
+    blocks = scratch.save(blocks.select("class_id", F.xxhash64("home", "scale", F.pmod(F.xxhash64("class_id"), F.col("parts"))).alias("block"), "scale", "doc_id", "n", "n_class"), "blocks")
     lists = cand.join(blocks.select("class_id", "block", "scale"), "class_id").groupBy("token", "block", "scale").agg((F.count("*") > 1).alias("several"))
     near = "x.token = y.token and abs(x.scale - y.scale) <= 1 and (x.block < y.block or x.block = y.block and x.several)"
     small = math.floor(math.log(SMALL - 1) / math.log(100 / percent) + 1e-9)
@@ -167,7 +173,9 @@ def _candidates(both: DataFrame, classes: DataFrame, percent: int, scratch: Scra
 
 
 def _links(docs: DataFrame, order, blocks: DataFrame, pairs: DataFrame, width: int, percent: int, scratch: Scratch) -> DataFrame:
-    """Edges (u, v) between the first documents of linked classes: a spanning forest for each pair of blocks."""
+    """(u, v, links): edges between the first documents of linked classes, a spanning forest for each pair of blocks; and
+    with a null v how many documents of that pair's other classes link with u's class. A pair of classes meets once.
+    """
 
     def segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -182,8 +190,8 @@ def _links(docs: DataFrame, order, blocks: DataFrame, pairs: DataFrame, width: i
                 cols = list(zip(*rows, strict=True)) or [[], [], [], []]
                 yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int32()), pa.array(cols[2], pa.int64()), pa.array(cols[3], pa.list_(pa.int64()))], schema=tk.schema_of("block long, frag int, place long, seg array<long>"))
 
-    member = blocks.groupBy("block").agg(F.sort_array(F.collect_list(F.struct("doc_id", "n", "class_id"))).alias("m"))
-    member = scratch.save(member.select("block", F.col("m.doc_id").alias("ids"), F.col("m.n").alias("sizes"), F.col("m.class_id").alias("classes")), "members")
+    member = blocks.groupBy("block").agg(F.sort_array(F.collect_list(F.struct("doc_id", "n", "class_id", "n_class"))).alias("m"))
+    member = scratch.save(member.select("block", F.col("m.doc_id").alias("ids"), F.col("m.n").alias("sizes"), F.col("m.class_id").alias("classes"), F.col("m.n_class").alias("copies")), "members")
     placed = member.select("block", F.posexplode(F.arrays_zip("ids", "classes")).alias("place", "x"))
     sets = docs.join(placed.select("block", F.col("place").cast("long").alias("place"), "x.*").withColumnRenamed("ids", "doc_id").hint("merge"), "doc_id").select("text", "block", "place", F.col("classes").alias("class_id")).mapInArrow(segments, "block long, frag int, place long, seg array<long>")
     packs = sets.groupBy("block", "frag").agg(F.array_distinct(F.collect_list(F.struct("place", "seg"))).alias("items"))
@@ -218,18 +226,26 @@ def _links(docs: DataFrame, order, blocks: DataFrame, pairs: DataFrame, width: i
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             x = {k: batch.column(k) for k in batch.schema.names}
-            edges = []
+            rows: list[tuple] = []
             for i in range(batch.num_rows):
-                ids_a, ids_b, n_a, n_b = (np.asarray(x[c][i].values, np.int64) for c in ("ids_a", "ids_b", "sizes_a", "sizes_b"))
+                ids_a, ids_b, n_a, n_b, copies_a, copies_b = (np.asarray(x[c][i].values, np.int64) for c in ("ids_a", "ids_b", "sizes_a", "sizes_b", "copies_a", "copies_b"))
                 both = np.frombuffer(x["overlap"][i].as_buffer(), np.int32).reshape(len(ids_a), len(ids_b)).astype(np.int64)
-                u, v = np.nonzero(100 * both >= percent * (n_a[:, None] + n_b[None, :] - both))
-                edges += _forest(ids_a[u], ids_b[v])
-            u, v = zip(*edges, strict=True) if edges else ((), ())
-            yield pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64())], schema=tk.schema_of("u long, v long"))
+                linked = 100 * both >= percent * (n_a[:, None] + n_b[None, :] - both)
+                sides = [(ids_a, linked, copies_b), (ids_b, linked.T, copies_a)]
+                if x["a"][i] == x["b"][i]:
+                    np.fill_diagonal(linked, False)
+                    sides = sides[:1]
+                u, v = np.nonzero(linked)
+                rows += [(p, q, None) for p, q in _forest(ids_a[u], ids_b[v])]
+                for ids, yes, copies in sides:
+                    k = yes @ copies
+                    rows += [(p, None, q) for p, q in zip(ids[k > 0].tolist(), k[k > 0].tolist(), strict=True)]
+            cols = list(zip(*rows, strict=True)) or [(), (), ()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], schema=tk.schema_of("u long, v long, links long"))
 
     summed = parts.groupBy("a", "b").applyInArrow(add, fields)
-    named = summed.join(member.select(F.col("block").alias("a"), F.col("ids").alias("ids_a"), F.col("sizes").alias("sizes_a")), "a").join(member.select(F.col("block").alias("b"), F.col("ids").alias("ids_b"), F.col("sizes").alias("sizes_b")), "b")
-    return named.mapInArrow(decide, "u long, v long")
+    side = lambda k: member.select(F.col("block").alias(k), *[F.col(c).alias(f"{c}_{k}") for c in ("ids", "sizes", "copies")])
+    return summed.join(side("a"), "a").join(side("b"), "b").mapInArrow(decide, "u long, v long, links long")
 
 
 def _matrix(a: tuple, b: tuple) -> np.ndarray:
@@ -268,5 +284,5 @@ def _forest(u: np.ndarray, v: np.ndarray) -> list[tuple[int, int]]:
 
 
 def op6_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    return jaccard_groups(docs).select("doc_id", "n_shingles", "component_id", "class_id", "n_class")
+    """Near-duplicate groups of all documents at 0.75 on five-word shingles; rows as ``jaccard_groups`` defines them."""
+    return jaccard_groups(spark.read.parquet(f"{sf_dir}/documents.parquet"))
