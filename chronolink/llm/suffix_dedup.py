@@ -32,7 +32,7 @@ SLICE = 2 << 20
 PIECE = 8  # strings of a piece of an open run
 RUN, OPEN, REPEAT, MARK, OLD_RUN, OLD_MARK = range(6)
 ROW = "kind int, key long, run long, doc long, s0 long, s1 long"
-PIECES = ROW + ", piece long, ahead long, strings array<int>"
+PIECES = ROW + ", piece long, ahead long, free binary"
 
 
 def _runs(data: np.ndarray, at: np.ndarray, length: int) -> tuple[np.ndarray, ...]:
@@ -91,17 +91,55 @@ def _settle(doc: np.ndarray, s0: np.ndarray, s1: np.ndarray, key: np.ndarray, ru
     return np.concatenate([kind, np.full(len(mark), MARK)]).astype(np.int32), cols, o[both]
 
 
-def _scanner(length: int):
-    """Entries of a batch's array; what one slice settles by itself leaves as REPEAT or OPEN."""
+class _Hot:
+    """Grams that a task met several times in one slice: it hands on one entry for each, not one a slice.
+
+    A later occurrence of the run that was handed on is a repeat at once; one of a gram whose mark was handed on is open.
+    """
+
+    def __init__(self):
+        self.key = np.zeros(0, np.int64)
+        self.facts = np.zeros((0, 4), np.int64)  # run, doc, s0, marked
+
+    def sift(self, kind: np.ndarray, cols: list[np.ndarray], which: np.ndarray, key: np.ndarray) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
+        """``key`` is the gram of each row, also of those that have another key for themselves."""
+        own, run, doc, s0, s1 = cols
+        if len(self.key):
+            at = np.minimum(np.searchsorted(self.key, key), len(self.key) - 1)
+            known, fact = self.key[at] == key, self.facts[at]
+            marked = known & (fact[:, 3] == 1)
+            opened = marked & (kind == RUN)
+            later = (doc > fact[:, 1]) | (doc == fact[:, 1]) & (s0 > fact[:, 2])
+            repeat = known & (kind == RUN) & ~opened & (run == fact[:, 0]) & later
+            kind = np.where(opened, OPEN, np.where(repeat, REPEAT, kind)).astype(np.int32)
+            alone = tk.mix(doc.astype(tk.U) * tk.U(31) + s0.astype(tk.U)).view(np.int64)
+            own = np.where(opened | repeat, alone, own)
+            keep = ~(marked & (kind == MARK))
+            kind, own, run, doc, s0, s1, which, key = (x[keep] for x in (kind, own, run, doc, s0, s1, which, key))
+        several = np.unique(key[(kind == REPEAT) | (kind == MARK)])
+        new = np.isin(key, several) & ((kind == RUN) | (kind == MARK)) & ~np.isin(key, self.key[self.facts[:, 3] == 1])
+        if new.any():
+            keys = np.concatenate([self.key, key[new]])
+            facts = np.concatenate([self.facts, np.stack([run[new], doc[new], s0[new], (kind[new] == MARK).astype(np.int64)], 1)])
+            order = np.lexsort((-facts[:, 3], keys))  # a gram's mark before its run
+            first = np.append(True, keys[order][1:] != keys[order][:-1])
+            self.key, self.facts = keys[order][first], facts[order][first]
+        return kind, [own, run, doc, s0, s1], which
+
+
+def _scanner(length: int, size: int):
+    """Entries of a batch's array; what one task settles by itself leaves as REPEAT or OPEN."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hot = _Hot()
         for batch in batches:
-            for part in tk.slices(batch, "text", SLICE):
+            for part in tk.slices(batch, "text", size):
                 data, at = tk.raw(part.column("text"))
                 doc, s0, s1, key, run, _ = _runs(data, at, length)
                 s0, s1 = s0 - at[doc], s1 - at[doc]
-                kind, cols, _ = _settle(_ids(part.column("doc_id"))[doc], s0, s1, key, run)
+                kind, cols, which = _settle(_ids(part.column("doc_id"))[doc], s0, s1, key, run)
                 if len(kind):
+                    kind, cols, _ = hot.sift(kind, cols, which, key[which].view(np.int64))
                     yield pa.RecordBatch.from_arrays([pa.array(kind), *map(pa.array, cols)], schema=tk.schema_of(ROW))
 
     return scan
@@ -162,13 +200,14 @@ def _merge_scan(entries: DataFrame, levels: Levels) -> DataFrame:
     return rows.select("key", "run", "doc", "s0", "s1", verdict.alias("verdict"), mark.alias("mark")).where("verdict is not null or mark")
 
 
-def remove_repeats(docs: DataFrame, length: int = 100, batches: int = 3, scratch: Scratch | None = None) -> DataFrame:
+def remove_repeats(docs: DataFrame, length: int = 100, batches: int = 3, scratch: Scratch | None = None, slice_bytes: int = SLICE) -> DataFrame:
     """Drops every byte covered by a ``length``-byte string that starts earlier too.
 
     Earlier is a smaller doc_id, or the same text further left; strings are judged on the input as UTF-8, and never
     cross documents. Null texts are empty, texts shorter than ``length`` are left whole. A null doc_id
     comes before all others. The same doc_id twice is one document given twice. Columns other than doc_id and text
-    are ignored. The batches of the index are ranges of doc_id with about as many documents each.
+    are ignored. The batches of the index are ranges of doc_id with about as many documents each; a task takes texts of
+    about ``slice_bytes`` at a time. An empty table gives an empty one.
 
     Returns doc_id, n_bytes, n_removed, n_spans, kept_sha256, and the kept bytes as ``kept`` (binary).
     """
@@ -186,7 +225,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, batches: int = 3, scratch
         if k < len(cuts):
             within = F.col("doc_id") <= cuts[k]
             mine = mine & (within if k else F.coalesce(within, F.lit(True)))
-        found, settled = _merge_scan(docs.where(mine).mapInArrow(_scanner(length), ROW), levels), F.col("verdict").isin(OPEN, REPEAT)
+        found, settled = _merge_scan(docs.where(mine).mapInArrow(_scanner(length, slice_bytes), ROW), levels), F.col("verdict").isin(OPEN, REPEAT)
         if k < len(cuts):
             found = scratch.save(found, f"batch{k}")
             done.append(scratch.save(found.where(settled).select("verdict", "doc", "s0", "s1"), f"verdicts{k}"))
@@ -204,7 +243,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, batches: int = 3, scratch
         verdicts = verdicts.unionByName(x)
 
     keyed = docs.select(F.coalesce("doc_id", F.lit(-(2**63))).alias("doc"), "doc_id", "text")
-    again = scratch.save(_open_pieces(keyed, verdicts, length), "pieces")
+    again = scratch.save(_open_pieces(keyed, verdicts, length, slice_bytes), "pieces")
     scratch.tidy()
     gone = verdicts.where(F.col("verdict") == REPEAT).select("doc", "s0", "s1").unionByName(again.where(F.col("verdict") == REPEAT).select("doc", "s0", "s1"))
     gone = scratch.save(gone.unionByName(_open_strings(again.where(F.col("verdict") == OPEN))), "gone")
@@ -214,24 +253,29 @@ def remove_repeats(docs: DataFrame, length: int = 100, batches: int = 3, scratch
     return keyed.join(spans, "doc", "left").select("doc_id", "text", F.col("spans.s0").alias("s0"), F.col("spans.s1").alias("s1")).mapInArrow(_cutter(length), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
 
 
-def _open_pieces(keyed: DataFrame, verdicts: DataFrame, length: int) -> DataFrame:
+def _open_pieces(keyed: DataFrame, verdicts: DataFrame, length: int, slice_bytes: int) -> DataFrame:
     """Verdicts on the pieces of open runs."""
     opened = verdicts.where(F.col("verdict") == OPEN).groupBy("doc").agg(F.collect_set(F.struct("s0", "s1")).alias("spans"))
     texts = keyed.join(opened, "doc").select("doc", "text", F.col("spans.s0").alias("s0"), F.col("spans.s1").alias("s1"))
-    pieces = texts.mapInArrow(_pieces(length), PIECES)
+    pieces = texts.mapInArrow(_pieces(length, slice_bytes), PIECES)
     w = Window.partitionBy("key")
     of_run = F.when(F.col("kind") == RUN, F.col("run"))
     several = F.coalesce(F.min(of_run).over(w) != F.max(of_run).over(w), F.lit(False)) | F.max(F.col("kind") == MARK).over(w)
     rows = pieces.withColumn("several", several).withColumn("first", F.min(F.when(F.col("kind") == RUN, F.struct("doc", "s0"))).over(w))
     later = (F.col("first.doc") != F.col("doc")) | (F.col("first.s0") != F.col("s0"))
     verdict = F.when(F.col("kind").isin(REPEAT, OPEN), F.col("kind")).when(F.col("kind") == MARK, None).when(F.col("several"), OPEN).when(later, REPEAT)
-    return rows.select("piece", "doc", "s0", "s1", "ahead", "strings", verdict.alias("verdict")).where("verdict is not null")
+    return rows.select("piece", "doc", "s0", "s1", "ahead", "free", verdict.alias("verdict")).where("verdict is not null")
 
 
 def _open_strings(pieces: DataFrame) -> DataFrame:
-    """The strings of open pieces that stand earlier too: same piece, same distance to the anchor, same hash."""
+    """The strings of open pieces that stand earlier too: same piece, same distance to the anchor, same free bytes.
+
+    All strings of a piece share its core; what a string has besides, to its left and right, is compared byte by byte.
+    """
     by = ["piece", "ahead", "string"]
-    strings = pieces.select("piece", "doc", "s0", "ahead", F.posexplode("strings").alias("k", "string")).select("piece", (F.col("ahead") - F.col("k")).alias("ahead"), "string", "doc", (F.col("s0") + F.col("k")).alias("s0"))
+    each = pieces.select("piece", "doc", "s0", "ahead", "free", F.explode(F.sequence(F.lit(0), (F.col("s1") - F.col("s0")).cast("int"))).alias("k"))
+    string = F.substring("free", F.col("k") + 1, F.lit(PIECE - 1))
+    strings = each.select("piece", (F.col("ahead") - F.col("k")).alias("ahead"), string.alias("string"), "doc", (F.col("s0") + F.col("k")).alias("s0"))
     first = strings.groupBy(*by).agg(F.min(F.struct("doc", "s0")).alias("first"))
     later = (F.col("first.doc") != F.col("doc")) | (F.col("first.s0") != F.col("s0"))
     return strings.join(first, by).where(later).select("doc", "s0", F.col("s0").alias("s1"))
@@ -244,12 +288,13 @@ def _spans(part: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return rows, np.asarray(a.flatten(), np.int64), np.asarray(part.column("s1").flatten(), np.int64)
 
 
-def _pieces(length: int):
-    """Open runs in pieces: an array of the common bytes of each piece's strings, with short hashes of the strings."""
+def _pieces(length: int, size: int):
+    """Open runs in pieces: an array of the common bytes of each piece's strings, with the bytes around them."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hot = _Hot()
         for batch in batches:
-            for part in tk.slices(batch, "text", SLICE):
+            for part in tk.slices(batch, "text", size):
                 data, at = tk.raw(part.column("text"))
                 doc, s0, s1, _, _, anchor = _runs(data, at, length)
                 rows, first, _ = _spans(part)
@@ -270,12 +315,16 @@ def _pieces(length: int):
                 content = tk.mix(tk.spans_hash(sums, p0, p1 + length) + ahead.astype(tk.U) * tk.U(0x9FB21C651E98DF25))
                 d = doc[run]
                 kind, cols, which = _settle(_ids(part.column("doc"))[d], p0 - at[d], p1 - at[d], key, content)
-                count = np.where(kind == REPEAT, 0, p1[which] - p0[which] + 1)
-                place = np.repeat(p0[which], count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
-                short = (tk.spans_hash(sums, place, place + length) >> tk.U(32)).astype(np.uint32).view(np.int32)
-                strings = pa.ListArray.from_arrays(np.append(0, np.cumsum(count)).astype(np.int32), pa.array(short))
+                kind, cols, which = hot.sift(kind, cols, which, key[which].view(np.int64))
+                left = ahead[which] - number[which] * PIECE  # bytes before the core
+                count = np.where(kind == REPEAT, 0, p1[which] - p0[which] + PIECE - 1)
+                bounds = np.append(0, np.cumsum(count))
+                row = np.repeat(np.arange(len(count)), count)
+                place = np.arange(bounds[-1]) - bounds[:-1][row]
+                place += p0[which][row] + np.where(place < left[row], 0, length - PIECE + 1)
+                free = pa.Array.from_buffers(pa.binary(), len(count), [None, pa.py_buffer(bounds.astype(np.int32)), pa.py_buffer(np.ascontiguousarray(data[place]))])
                 piece = pa.array(key[which].view(np.int64), mask=kind == REPEAT)
-                yield pa.RecordBatch.from_arrays([pa.array(kind), *map(pa.array, cols), piece, pa.array(ahead[which]), strings], schema=tk.schema_of(PIECES))
+                yield pa.RecordBatch.from_arrays([pa.array(kind), *map(pa.array, cols), piece, pa.array(ahead[which]), free], schema=tk.schema_of(PIECES))
 
     return scan
 
@@ -305,4 +354,5 @@ def _cutter(length: int):
 
 
 def op1_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Repeats of 100 bytes in all documents; rows as ``remove_repeats`` defines them, without the kept bytes."""
     return remove_repeats(spark.read.parquet(f"{sf_dir}/documents.parquet")).drop("kept")

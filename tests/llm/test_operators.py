@@ -2,13 +2,15 @@
 
 import hashlib
 import math
+import random
 import re
 import zlib
 
+import compare
 import pytest
 from pyspark.sql import functions as F
 
-from chronolink.llm import decontaminate, language, mixing, mjpeg, ngram_join, pii, secrets, suffix_dedup, toxicity, wrappers
+from chronolink.llm import decontaminate, language, mixing, mjpeg, ngram_join, pii, registry, secrets, suffix_dedup, toxicity, wrappers
 
 LONG = "lorem ipsum dolor sit amet " * 4000
 ROWS = [(1, None, None, None), (2, "", "a", "en"), (3, "x", "a", "en"), (4, LONG, None, "fr"), (4, LONG, None, "fr"), (5, LONG, "b", "en"), (6, " \t\n", "b", None), (None, "some words here and there again", "a", "en"), (7, "héllo wörld " * 30, "c", "de")]
@@ -20,6 +22,11 @@ def awkward(spark):
     return df.withColumns({c: F.lit("clash") for c in ("size", "n", "score", "key", "block", "url", "kind")})
 
 
+@pytest.mark.parametrize("name", sorted(registry.ORACLES))
+def test_against_sql(spark, sf, name):
+    assert compare.spark_rows(registry.QUERIES[name](spark, sf)) == compare.sql_rows(registry.ORACLES[name], sf)
+
+
 @pytest.fixture(scope="module")
 def texts(spark, sf):
     return {r.doc_id: r.text or "" for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()}
@@ -41,9 +48,10 @@ def brute_repeats(texts, length=100):
     return out
 
 
-@pytest.mark.parametrize("batches", [1, 5])
-def test_repeats(spark, sf, texts, batches):
-    got = suffix_dedup.remove_repeats(spark.read.parquet(f"{sf}/documents.parquet"), batches=batches)
+@pytest.mark.parametrize(("batches", "size"), [(1, 1 << 21), (5, 1 << 21), (2, 3000)])
+def test_repeats(spark, sf, texts, batches, size):
+    """With small slices a task meets the same gram in many of them."""
+    got = suffix_dedup.remove_repeats(spark.read.parquet(f"{sf}/documents.parquet"), batches=batches, slice_bytes=size)
     assert {r[0]: tuple(r[1:5]) for r in got.collect()} == brute_repeats(texts)
 
 
@@ -86,9 +94,20 @@ def test_jaccard_across_prefix_sizes(spark):
     for k, (a, b) in enumerate([(7, 8), (6, 8), (7, 9)] * 4):
         words = [f"w{k}x{i}" for i in range(b + 4)]
         texts |= {2 * k: " ".join(words), 2 * k + 1: " ".join(words[: a + 4])}
+    rng = random.Random(4)
+    for k in range(20, 220):  # and pairs of any size, an edit apart
+        words = [f"w{k}x{i}" for i in range(rng.randint(5, 20))]
+        other = list(words)
+        for _ in range(rng.randint(0, 2)):
+            place = rng.choice([0, -1, rng.randrange(len(other))])
+            other[place] = f"y{k}"
+        texts |= {2 * k: " ".join(words), 2 * k + 1: " ".join(other[rng.randint(0, 1) : len(other) - rng.randint(0, 2)])}
     df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
-    got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.jaccard_groups(df).collect()}
-    assert got == brute_groups(texts) and all(got[i][1] == i - i % 2 for i in got)
+    rows = ngram_join.jaccard_groups(df).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in rows} == brute_groups(texts)
+    by = {r.doc_id: r for r in rows}
+    assert all(by[i].component_id == i - i % 2 for i in range(24))
+    assert all(r.n_links == (by[r.doc_id ^ 1].component_id == r.component_id) for r in rows)
 
 
 def test_media_round_trip(spark, sf, texts):
