@@ -84,8 +84,11 @@ def spans_hash(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarr
     return mix((sums[end] - sums[start]) * inv[start] + (end - start).astype(U) * U(0xD6E8FEB86659FD93))
 
 
-def words(data: np.ndarray, at: np.ndarray, separator: np.ndarray = SEPARATOR) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Start and end of each word, and the number of words before each text's first (and after the last)."""
+def words(data: np.ndarray, at: np.ndarray, separator: np.ndarray = SEPARATOR, alone: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Start and end of each word, and the number of words before each text's first (and after the last).
+
+    ``alone`` has the places of three-byte characters that are a word each.
+    """
     if not len(data):
         return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(len(at), np.int64)
     inside = ~separator[data]
@@ -96,6 +99,11 @@ def words(data: np.ndarray, at: np.ndarray, separator: np.ndarray = SEPARATOR) -
     edge = at[(at > 0) & (at < len(data))]
     first[edge] |= inside[edge]
     last[edge - 1] |= inside[edge - 1]
+    if alone is not None and len(alone):
+        first[alone] = last[alone + 2] = True
+        before, after = alone[alone > 0], alone[alone + 3 < len(data)]
+        last[before - 1] |= inside[before - 1]
+        first[after + 3] |= inside[after + 3]
     start, end = np.flatnonzero(first), np.flatnonzero(last) + 1
     return start, end, np.searchsorted(start, at)
 

@@ -192,6 +192,15 @@ def test_two_variants_in_one_document(spark):
     assert [(r.doc_id, r.item_id, r.share) for r in decontaminate.leaks(docs, items).collect()] == [(1, 7, 1.0)]
 
 
+def test_short_items(spark):
+    """Under eight words there is one window: a name in front reads both ways, and under four words the words themselves count."""
+    texts = {1: "please answer What is the capital of France today", 2: "he said blue whale again", 3: "a blue, green whale", 4: "前置き東京の首都は何ですか続き", 5: "1 2 3 4 5 6 7 8 9 10", 6: "9 8 7 6 5 4 3 2 1 0"}
+    items = {10: "What is the capital of France", 11: "Blue whale", 12: "東京の首都は何ですか", 13: "1 2 3 4 5 6 7 8 9", 14: "", 15: "...", 16: "首都"}
+    docs, bench = spark.createDataFrame(list(texts.items()), "doc_id long, text string"), spark.createDataFrame(list(items.items()), "item_id long, text string")
+    twice = docs.union(docs)  # repeated rows count once
+    assert sorted((r.doc_id, r.item_id) for r in decontaminate.leaks(twice, bench.union(bench)).collect()) == [(1, 10), (2, 11), (4, 12), (4, 16), (5, 13)]
+
+
 def test_leaks_are_found(spark, sf, texts):
     items = {r.item_id: r.text for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()}
     want = {(d, i) for i, x in items.items() for d, t in texts.items() if x in t or x.upper() in t}
