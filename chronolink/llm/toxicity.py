@@ -2,7 +2,8 @@
 
 Terms are the distinct lower-cased words of a text and their beginnings. Over the training rows, each hash
 bucket's documents and toxic documents are counted; buckets whose share departs from the base rate become the model's
-inputs. Besides a weight, each has a short vector; products of vectors are the pairwise interactions, so two terms
+inputs, and so do those that depart together: of terms that tell little alone, all pairs are counted, and pairs whose share
+departs from what their two shares add up to bring both terms in. Besides a weight, each has a short vector; products of vectors are the pairwise interactions, so two terms
 that are harmless alone can add up. Scoring is one pass over the text with the broadcast model.
 """
 
@@ -23,7 +24,9 @@ from .scratch import Scratch, require
 BITS = 18
 SLOTS = 16
 BEGINNINGS = (4, 5, 6, 7, 8)  # bytes
-INPUTS = 4096  # most inputs of a model
+INPUTS = 4096  # most inputs of a model that are chosen for their own share
+PAIR_TERMS = 1024  # terms whose pairs are counted, those in most toxic documents
+LEAD, PAIR_LEAD = 3.5, 6.0  # standard errors by which a term's and a pair's share have to depart
 TRAIN_ROWS = 20_000  # about as many labelled rows, by hash of doc_id, are learnt from at most
 #: ASCII other than letters ends a word.
 BREAK = np.array([b < 128 and not chr(b).isalpha() for b in range(256)])
@@ -97,6 +100,58 @@ def evidence(train: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return out[0], out[1]
 
 
+def pairs(train: DataFrame, buckets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Documents and toxic documents that hold each two of the buckets, over all rows; bounded by the number of buckets squared."""
+    k = len(buckets)
+    place = np.full(1 << BITS, -1, np.int64)
+    place[buckets] = np.arange(k)
+    known = train.sparkSession.sparkContext.broadcast(place)
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros((2, k, k), np.int64)
+        for batch in batches:
+            for part in tk.slices(batch, "text"):
+                row, bucket = terms(part.column("text"), known.value >= 0)
+                toxic = np.asarray(part.column("toxic"), np.int64)
+                for s in range(0, part.num_rows, 512):
+                    mine = (row >= s) & (row < s + 512)
+                    x = np.zeros((min(512, part.num_rows - s), k), np.float32)
+                    x[row[mine] - s, known.value[bucket[mine]]] = 1
+                    y = toxic[s : s + 512] == 1
+                    total[0] += np.rint(x.T @ x).astype(np.int64)
+                    total[1] += np.rint(x[y].T @ x[y]).astype(np.int64)
+        cuts = np.array_split(np.arange(k), SLOTS)
+        yield pa.RecordBatch.from_arrays([pa.array(range(SLOTS), pa.int32()), pa.array([total[:, c].astype(np.int32).tobytes() for c in cuts], pa.binary())], schema=tk.schema_of("slot int, counts binary"))
+
+    def add(key: tuple, tables: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = sum(np.frombuffer(x.as_buffer(), np.int32) for t in tables for x in t.column("counts"))
+        yield pa.RecordBatch.from_arrays([pa.array([key[0].as_py()], pa.int32()), pa.array([total.astype(np.int32).tobytes()], pa.binary())], schema=tk.schema_of("slot int, counts binary"))
+
+    out = np.zeros((2, k, k), np.int64)
+    cuts = np.array_split(np.arange(k), SLOTS)
+    for r in train.coalesce(8).mapInArrow(count, "slot int, counts binary").groupBy("slot").applyInArrow(add, "slot int, counts binary").collect():
+        out[:, cuts[r.slot]] = np.frombuffer(r.counts, np.int32).reshape(2, -1, k)
+    return out[0], out[1]
+
+
+def _joint(train: DataFrame, df: np.ndarray, hit: np.ndarray, p: float, n: int, chosen: np.ndarray) -> np.ndarray:
+    """Buckets that tell in pairs: their common share departs from what the two shares alone add up to."""
+    able = (df >= 8) & (df <= 0.9 * n)
+    able[chosen] = False
+    rest = np.argsort(-np.where(able, hit, -1), kind="stable")[:PAIR_TERMS]
+    rest = rest[able[rest]]
+    if not len(rest):
+        return rest
+    buckets = np.concatenate([rest, chosen[: PAIR_TERMS // 4]])
+    both, toxic = pairs(train, buckets)
+    logit = np.log((hit[buckets] + p) / (df[buckets] - hit[buckets] + 1 - p))
+    expected = 1 / (1 + np.exp(-(logit[:, None] + logit[None, :] - np.log(p / (1 - p)))))
+    z = (toxic - both * expected) / np.sqrt(np.maximum(both * expected * (1 - expected), 1e-9))
+    z[both < 8] = 0
+    np.fill_diagonal(z, 0)
+    return buckets[(np.abs(z) >= PAIR_LEAD).any(1)]
+
+
 def train_machine(train: DataFrame, rank: int = 4, epochs: int = 30, seed: int = 7) -> Machine:
     """Fits on (doc_id, text, toxic); without rows of both labels the score is the base rate (0.05 without any)."""
     n, pos = train.agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
@@ -108,9 +163,10 @@ def train_machine(train: DataFrame, rank: int = 4, epochs: int = 30, seed: int =
     df, hit = evidence(train)
     p = pos / n
     z = (hit - df * p) / np.sqrt(np.maximum(df * p * (1 - p), 1e-9))
-    z[(df < 3) | (np.abs(z) < 3.5)] = 0
+    z[(df < 3) | (np.abs(z) < LEAD)] = 0
     best = np.argsort(-np.abs(z), kind="stable")[:INPUTS]
     best = best[z[best] != 0]
+    best = np.concatenate([best, np.setdiff1d(_joint(train, df, hit, p, n, best), best)])
     if not len(best):
         return base
     slot[best] = np.arange(len(best))
@@ -160,7 +216,10 @@ def _fit(base: Machine, owner: np.ndarray, index: np.ndarray, y: np.ndarray, k:
 
 
 def score(docs: DataFrame, machine: Machine, threshold: float = 0.3) -> DataFrame:
-    """All columns of ``docs`` that it is given as doc_id and text, with score and predicted."""
+    """(doc_id, score, predicted) of each row; null and empty texts score as a text without terms, repeated rows repeat.
+
+    An empty table gives an empty one. Columns other than doc_id and text are ignored.
+    """
     model = docs.sparkSession.sparkContext.broadcast(machine)
     fields = "doc_id long, score double, predicted int"
 
@@ -181,7 +240,8 @@ def learn(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, scratch: S
     """A machine from at most about ``rows`` labelled documents that are not held out, by hash of doc_id.
 
     The chosen labels are few, so they go to the texts, and no text is shuffled. Rows without a label of 0 or 1 are left
-    out. A doc_id labelled both ways counts once with each label. Null texts count as empty.
+    out. A doc_id labelled both ways counts once with each label. Null texts count as empty. Without documents, labels, or
+    rows of both labels the machine is the base rate alone.
     """
     scratch = scratch or Scratch(docs.sparkSession, "toxicity")
     marks = require(labels, "doc_id", "toxic").where("toxic in (0, 1) and doc_id is not null").where(~held_out(F.col("doc_id"))).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).distinct()
@@ -192,5 +252,6 @@ def learn(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, scratch: S
 
 
 def op3_toxicity_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Toxicity of all documents, learnt from the labels that are not held out; rows as ``score`` defines them."""
     docs, labels = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("documents", "labels"))
     return score(docs, learn(docs, labels)).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")

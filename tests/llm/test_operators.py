@@ -149,6 +149,39 @@ def test_interactions_are_learnt():
     assert m.bias + m.weight[0] < 0 and m.bias + m.weight[1] < 0 < m.bias + m.weight.sum() + pair
 
 
+def test_pairs_are_learnt_from_texts(spark):
+    """Either of two words alone is toxic half the time, and so is any other; together, or neither, they tell."""
+    rng = random.Random(2)
+    filler = [f"word{chr(97 + k % 26)}{chr(97 + k // 26)}" for k in range(60)]
+    rows = []
+    for i in range(2400):
+        a, b = rng.random() < 0.5, rng.random() < 0.5
+        x = rng.sample(filler, 8) + ["zig"] * a + ["qov"] * b
+        rng.shuffle(x)
+        rows.append((i, " ".join(x), int(a == b)))
+    df = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    got = toxicity.score(df, toxicity.learn(df.drop("toxic"), df.drop("text"))).join(df, "doc_id").where(toxicity.held_out(F.col("doc_id"))).collect()
+    assert sum((r.score >= 0.5) == r.toxic for r in got) >= 0.95 * len(got)
+
+
+def test_score_by_brute_force(spark):
+    """The machine's formula summed over all pairs of inputs."""
+    import numpy as np
+    import pyarrow as pa
+
+    rng = np.random.default_rng(1)
+    texts = pa.array(["alpha beta gamma", "beta delta", "", "alpha alpha delta epsilon"])
+    row, bucket = toxicity.terms(texts)
+    known = np.unique(bucket)
+    slot = np.full(1 << toxicity.BITS, -1)
+    slot[known] = np.arange(len(known))
+    m = toxicity.Machine(slot, -0.3, rng.normal(size=len(known)), rng.normal(size=(len(known), 3)))
+    for i, s in enumerate(m.scores(texts)):
+        x = slot[bucket[row == i]]
+        f = m.bias + m.weight[x].sum() + sum(m.vector[a] @ m.vector[b] for k, a in enumerate(x) for b in x[k + 1 :])
+        assert abs(s - 1 / (1 + math.exp(-f))) < 1e-9
+
+
 def test_codewords():
     for n in (1, 2, 4, 9, 40):
         c = language.codewords(n)
