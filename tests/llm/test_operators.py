@@ -211,6 +211,62 @@ def test_pii():
     assert got == {("email", "a.b@c.de"), ("ip", "1.2.3.4"), ("card", "4111 1111 1111 1111"), ("phone", "+1 (017) 555-7713")}
 
 
+def test_pii_query(spark, sf, texts):
+    """Base spans of the query against the patterns of the contract as plain regular expressions."""
+
+    def sums(d):
+        odd = sum(int(c) for c in d[-1::-2])
+        return (odd + sum(sum(map(int, str(2 * int(c)))) for c in d[-2::-2])) % 10 == 0
+
+    for r in pii.op9_pii_boosting(spark, sf).collect():
+        t = texts[r.doc_id]
+        email = [m.span() for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)]
+        ip = [m.span() for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", t) if all(int(x) <= 255 for x in m[0].split("."))]
+        card = [m.span() for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", t) if 13 <= len(d := re.sub("[^0-9]", "", m[0])) <= 19 and sums(d)]
+        phone = [m.span() for m in re.finditer(r"\+[0-9][\x20().0-9-]+[0-9]", t) if 9 <= len(re.sub("[^0-9]", "", m[0])) <= 15]
+        assert (r.n_email, r.n_ip, r.n_card, r.n_phone) == tuple(map(len, (email, ip, card, phone)))
+        want = ",".join(f"{k}:{a}:{b}" for k, found in (("email", email), ("ip", ip), ("card", card), ("phone", phone)) for a, b in found)
+        assert r.base_sha256 == hashlib.sha256(want.encode()).hexdigest() and set(want.split(",")) - {""} <= set(r.spans.split(","))
+
+
+def test_reformatted_pii_is_added(spark):
+    """Personal data written in ways that the base patterns miss, planted among numbers that are none."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    selector = pii.learn(docs)
+    assert selector.precision >= 0.95 and selector.recall >= 0.9 and selector.n_aside > 500
+    good = ["reach jane.roe (at) mail (dot) example (dot) org", "host 192[.]168[.]44[.]7 is down", "phone (415) 555-2671 works", "card 4111.1111.1111.1111 was used", "iban DE89 3704 0044 0532 0130 00 please", "ssn 536-90-4399 given", "tel 415-555-2671 again", "pay 5500/0000/0000/0004 now", "mail bob @ example.com today", "node 2001:db8:85a3:8d3:1319:8a2e:370:7348 up"]
+    bad = ["on 2020-10-12 11:30:05 it rained", "isbn 978-3-16-148410-0 is sold", "order 12345678 came", "from 1999 - 2004 they", "total 1 200 300 paid", "card 4111.1111.1111.1112 fails", "years 1990-1991 and", "version 3.14.159 of", "at 10:20:30:40 it", "at 48.8566 22.3522 there", "number 123456789 is"]
+    spans = selector.select([f"the old {x} and so on" for x in good + bad], [[]] * (len(good) + len(bad)))
+    hits = [bool(found) for found, _ in spans]
+    assert sum(hits[: len(good)]) >= 0.9 * len(good) and sum(hits[len(good) :]) <= 0.1 * len(bad)
+    table = spark.createDataFrame([(i, f"the old {x} and so on") for i, x in enumerate(good)], "doc_id long, text string")
+    assert pii.find(table, selector).where("n_added > 0").count() >= 0.9 * len(good)
+    assert pii.find(table, pii.Selector(None, 1.0)).where("n_added > 0").count() == 0  # without the trees
+    assert pii.redact(table, selector).where("text like '%(415)%'").count() == 0
+
+
+def test_formats_are_learnt(spark):
+    """Credentials of formats that stand assigned in some texts are found where nothing assigns them."""
+    rng = random.Random(8)
+    letters = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789"
+    form = lambda: rng.choice([f"acme_{''.join(rng.choices(letters, k=28))}", f"{''.join(rng.choices('ABCDEFGHJKLMNPQRSTUVWXYZ23456789', k=32))}"])
+    words = "the quick brown fox jumps over lazy dogs while internationalization committees deliberate about configuration_files".split()
+    plain = lambda: " ".join(rng.choices(words, k=30))
+    rows = [(i, f"{plain()} api_key = {form()} {plain()}") for i in range(300)]
+    wanted = {i: form() for i in range(300, 360)}
+    rows += [(i, f"{plain()} {x} {plain()}") for i, x in wanted.items()]
+    other = ["site-map-2020-10-11", "usr/share/zoneinfo/Europe", "a1b2c3d4e5f6g7", "release_notes_v2.10.3", "https/example.com/page10"]
+    rows += [(360 + i, f"{plain()} {x} {plain()}") for i, x in enumerate(other * 8)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r for r in secrets.find(df, secrets.infer(df, formats=False)).collect()}
+    texts = dict(rows)
+    right = sum(f"grammar:{texts[i].index(x)}:{texts[i].index(x) + len(x)}" in got[i].spans for i, x in wanted.items())
+    assert right >= 0.9 * len(wanted) and sum(r.n_grammar for r in got.values()) <= right / 0.9
+    assert sum(got[i].n_fit for i in range(300)) >= 270
+    known = secrets.find(spark.createDataFrame([(1, f"push with {secrets.made('github', 500)[400]} and {secrets.made('stripe', 500)[400]}.")], "doc_id long, text string"), secrets.infer(df)).first()
+    assert known.n_grammar == 2
+
+
 def test_templates(spark):
     docs = spark.createDataFrame([(1, "So. A train travels 95 km from Rome to Milan in 2 hours and returns, how fast is it going on 95 km?"), (2, "A train travels 95 km from Rome to Milan in 2 hours and returns, how fast is it going on 17 km?"), (3, "nothing of that kind is in here at all, really")], "doc_id long, text string")
     items = spark.createDataFrame([(7, "A train travels 80 km from Berlin to Bonn in 4 hours and returns, how fast is it going on 80 km?"), (8, "short one")], "item_id long, text string")
