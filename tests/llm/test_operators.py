@@ -357,6 +357,47 @@ def test_region_keeps_all_main_text():
     assert wrappers.extract(alone, wrappers.region(wrappers.infer([alone]))) == words(1, 9)
 
 
+def test_wrapper_decides(spark):
+    """Pages of plain divs: without the words of class names, and with nothing but the host's other pages to go by."""
+
+    def article(k):
+        return [f"Heading {k} of its own", *(f"Paragraph {k}.{i} says {'this and that ' * (i + k % 3 + 1)}{k}" for i in range(3 + k % 3))]
+
+    def page(k, extra=""):
+        menu = "".join(f'<a href="/{i}">Section {i}</a> ' for i in range(5)) + f'<a href="/p{k - 1}">Previous {k - 1}</a>'
+        text = "".join(f"<p>{x}</p>" for x in article(k))
+        return f'<html><body><div class="q1">Site slogan constant</div><div class="q2">{menu}</div><div class="q3"><div class="q4"><p>Read more about us</p>{text}<p>All <i>rights</i> kept</p></div></div>{extra}<div class="q5">Copyright 2024</div></body></html>'
+
+    rows = [(k, f"http://one.example/{k}", page(k)) for k in range(6)]
+    rows += [(10 + k, f"http://copies.example/{k}", page(1, f"<div><span>{k}</span></div>")) for k in range(6)]  # one text six times
+    rows += [(20, "http://lone.example/", page(2)), (21, None, page(3)), (22, "http://one.example/x", None), (22, "http://one.example/x", ""), (0, "http://one.example/0", page(0)), (None, "http://one.example/9", page(9))]
+    table = spark.createDataFrame([(*r, "clash", "clash") for r in rows], "page_id long, url string, html string, region string, text string")
+    got = wrappers.main_text(table).collect()
+    assert len(got) == len(rows)
+    for r in got:
+        if r.url and r.url.startswith("http://one") and r.page_id != 22:
+            assert r.text == "\n".join(article(r.page_id if r.page_id is not None else 9)) and r.n_chars == len(r.text)
+        elif r.url and r.url.startswith("http://copies"):
+            assert "\n".join(article(1)) in r.text
+        elif r.page_id == 22:
+            assert r.text == "" and r.n_chars == 0
+        else:  # nothing to compare with but the page's own repeats, and without a host not even these
+            assert "Read more about us" in r.text and ("Site slogan constant" in r.text) == (r.url is None)
+    pages = [h for _, u, h in rows[:6]]
+    wrapper = wrappers.infer(pages)
+    assert wrappers.region(wrapper, words=False) in ("div.q3", "div.q4")
+    assert {"Site slogan constant", "Read more about us", "Copyright 2024", "All rights kept"} <= set(wrappers.template(wrapper))
+    assert wrappers.extract(pages[0], words=False) != wrappers.extract(pages[0], wrappers.region(wrapper, False), frozenset(wrappers.template(wrapper)), False) == "\n".join(article(0))
+
+
+def test_wrappers_read_whole_pages():
+    """The article stands behind more tokens than any limit that was once there."""
+    menu = "".join(f'<li class="c{i % 7}"><a href="/{i}">m{i}</a></li>' for i in range(3000))
+    pages = [f"<body><ul>{menu}</ul><div class='t'><p>text {k} of page {k}</p></div></body>" for k in range(4)]
+    label = wrappers.region(wrappers.infer(pages))
+    assert label == "div.t" and wrappers.extract(pages[2], label) == "text 2 of page 2"
+
+
 def test_awkward_rows(spark, awkward):
     """Nulls, blanks, long texts, repeated rows and clashing columns: one row out for each row in."""
     n = len(ROWS)
