@@ -73,11 +73,11 @@ def duals(histogram: DataFrame, aims: DataFrame, scratch: Scratch, cap: float =
 
 
 def mix(docs: DataFrame, weights: tuple[float, ...] = (3, 1, 2), share: float = 1.5, cap: int = 2, scratch: Scratch | None = None) -> DataFrame:
-    """Per document: size (words; null text 0), source_size, target of its source, rate, copies, taken = copies * size.
+    """Per document: source, size (words; null text 0), source_size, target of its source, rate, copies, taken = copies * size.
 
     Documents of size 0 are never taken. Documents of one source and size are alike; which of them get the further copy
-    goes by hash of doc_id. Repeated rows are documents of their own. Columns other than doc_id, text and
-    source are ignored.
+    goes by hash of doc_id. Repeated rows are documents of their own, and so are rows without doc_id. Columns other than
+    doc_id, text and source are ignored. An empty table gives an empty one; sources without any word take none.
     """
     scratch = scratch or Scratch(docs.sparkSession, "mixing")
     docs = require(docs, "doc_id", "text", "source")
@@ -108,8 +108,9 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (3, 1, 2), share: float =
     ranked = sized.withColumn("rank", rank)
     chosen = ranked.join(shares, same & (F.col("sub") == F.col("c_sub")))
     copies = (F.col("whole") + (F.col("rank") <= F.col("quota")).cast("int")).cast("long")
-    return chosen.select("doc_id", "size", "source_size", "target", (copies * F.col("size")).alias("taken"), copies.alias("copies"), "rate")
+    return chosen.select("doc_id", "source", "size", "source_size", "target", (copies * F.col("size")).alias("taken"), copies.alias("copies"), "rate")
 
 
 def op8_entropy_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mix(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    """The mix of all documents; rows as ``mix`` defines them."""
+    return mix(spark.read.parquet(f"{sf_dir}/documents.parquet")).drop("source")

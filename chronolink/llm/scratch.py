@@ -1,7 +1,7 @@
 """Tables written between the jobs of one operator, in the folder that every executor shares.
 
-The folder is the cluster's ``spark.checkpoint.dir``. Only where that setting is missing, as in
-tests on one machine, a temporary folder stands in. A written table cuts the lineage: a lost
+The folder is the cluster's ``spark.checkpoint.dir``. Only on one machine, as in tests, may that setting be missing; a
+temporary folder stands in then. A written table cuts the lineage: a lost
 executor costs the tasks it ran, never the jobs before.
 """
 
@@ -19,7 +19,11 @@ class Scratch:
     """A private folder below the shared one; ``save`` writes and rereads a table."""
 
     def __init__(self, spark: SparkSession, what: str):
-        root = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="chronolink-")
+        root = spark.conf.get("spark.checkpoint.dir", None)
+        if not root:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+            root = tempfile.mkdtemp(prefix="chronolink-")
         self.spark, self.root = spark, f"{root.rstrip('/')}/{what}-{uuid.uuid4().hex}"
 
     def save(self, df: DataFrame, name: str) -> DataFrame:
