@@ -61,12 +61,15 @@ def load_parts(spark: SparkSession, kind, path: str):
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that all executors share: that of ``spark.checkpoint.dir``. Only where it is unset, as in tests on one
-    machine, a temporary folder stands in.
+    """The folder that all executors share: that of ``spark.checkpoint.dir``. Only on one machine, as in tests, may it be
+    unset; a temporary folder stands in then.
     """
     jsc = spark.sparkContext._jsc.sc()
     if jsc.getCheckpointDir().isEmpty():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="chronolink-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if not folder and not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        spark.sparkContext.setCheckpointDir(folder or tempfile.mkdtemp(prefix="chronolink-"))
     return jsc.getCheckpointDir().get()
 
 
