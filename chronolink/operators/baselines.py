@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from . import timeline
+from ..functions.similarity import with_jaro_winkler
+from . import timeline, transitions
 
 
 def recurrence_model(counts: DataFrame) -> DataFrame:
@@ -44,7 +45,9 @@ def decay_model(profiles: DataFrame) -> DataFrame:
 
 
 def weights_from_recurrence(rec: DataFrame) -> DataFrame:
-    """(attr, dt, w_agree, w_disagree): agreement counts as the value recurs, disagreement as it would not have changed."""
+    """(attr, dt, w_agree, w_disagree): both count as values recur after that time. Where values come back, agreement is
+    expected and disagreement speaks against a link as much; where they do not, neither says anything.
+    """
     return rec.select("attr", "dt", F.col("p_rec").alias("w_agree"), F.col("p_rec").alias("w_disagree"))
 
 
@@ -64,19 +67,44 @@ def weighted_link(states: DataFrame, profiles: DataFrame, weights: DataFrame, th
     met = states.join(held, ["entity_id", "attr"]).select("entity_id", "cluster_id", "attr", gap.alias("gap"), sim.alias("sim"))
     near = met.groupBy("entity_id", "cluster_id", "attr").agg(F.max_by("sim", F.struct(F.negative("gap"), "sim")).alias("sim"), F.min("gap").alias("gap"))
     top = weights.groupBy("attr").agg(F.max("dt").alias("top"))
-    asked = near.join(F.broadcast(top), "attr").withColumn("dt", F.least("gap", "top"))
-    rows = asked.join(F.broadcast(weights), ["attr", "dt"], "left")
+    asked = near.join(top, "attr").withColumn("dt", F.least("gap", "top"))
+    rows = asked.join(weights, ["attr", "dt"], "left")
     w = F.when(F.col("gap") == 0, 1.0).otherwise(F.coalesce(F.when(F.col("sim") >= 0.8, F.col("w_agree")).otherwise(F.col("w_disagree")), F.lit(0.0)))
     out = rows.groupBy("entity_id", "cluster_id").agg(F.coalesce(F.try_divide(F.sum(w * F.col("sim")), F.sum(w)), F.lit(0.0)).alias("score"))
     return out.where(F.col("score") >= theta)
 
 
-def transition_links(states: DataFrame, profiles: DataFrame, model, theta: float) -> DataFrame:
-    """The weighted-similarity linker with transition probabilities in place of similarities: (entity_id, cluster_id, score)."""
-    from .matching import transit_score
+def probability_link(states: DataFrame, profiles: DataFrame, weights, theta: float, n_attrs: int) -> DataFrame:
+    """(entity_id, cluster_id, score) by one linker for any temporal model: similarities weighted by the model's probability.
 
-    s = transit_score(profiles, states, model)
-    return s.groupBy("entity_id", "cluster_id").agg(F.avg(F.col("s") / F.col("n")).alias("score")).where(F.col("score") >= theta)
+    Per attribute the nearest triple of the profile is compared; the similarity of its values and the state's, single values
+    by Jaro-Winkler and sets by the share of equal ones, weighs by the probability that the model gives for the time
+    between. ``weights`` is a table (attr, dt, p_rec), alike for all values, or a transition model. The sum over
+    ``n_attrs`` attributes has to reach ``theta`` on average; attributes that one side lacks add 0.
+    """
+    held = profiles.select("entity_id", "attr", "b", "e", F.col("vals").alias("held"))
+    gap = F.greatest(F.lit(0), F.col("t_min") - F.col("e"), F.col("b") - F.col("t_max"))
+    met = states.join(held, ["entity_id", "attr"]).withColumn("gap", gap)
+    place = F.row_number().over(Window.partitionBy("entity_id", "cluster_id", "attr").orderBy("gap", F.desc(F.size(F.array_intersect("vals", "held"))), "b"))
+    near = met.withColumn("place", place).where("place = 1").select("entity_id", "cluster_id", "attr", "gap", (F.col("t_min") < F.col("b")).alias("back"), "vals", "held")
+    shape = ["attr", "vals", "held"]
+    single = (F.size("vals") == 1) & (F.size("held") == 1)
+    pairs = near.select(*shape).distinct().withColumns({"x": F.when(single, F.element_at("vals", 1)), "y": F.when(single, F.element_at("held", 1))})
+    text = with_jaro_winkler(pairs.where("x is not null"), "x", "y", "sim").select(*shape, "sim")
+    equal = pairs.where("x is null").select(*shape, (F.size(F.array_intersect("vals", "held")) / F.size(F.array_union("vals", "held"))).alias("sim"))
+    rows = near.join(text.unionByName(equal), shape)
+    if isinstance(weights, DataFrame):
+        top = weights.groupBy("attr").agg(F.max("dt").alias("top"))
+        asked = rows.join(top, "attr", "left").withColumn("dt", F.least("gap", "top"))
+        rows = asked.join(weights.select("attr", "dt", F.col("p_rec").alias("p")), ["attr", "dt"], "left")
+    else:
+        order = lambda a, b: F.when(F.col("back"), F.col(a)).otherwise(F.col(b))
+        asked = rows.select("attr", F.col("gap").alias("dt"), order("vals", "held").alias("vals"), order("held", "vals").alias("vals2"))
+        p = transitions.set_probability(asked.distinct().withColumn("qid", F.struct("attr", "dt", "vals", "vals2")), weights).select("qid.*", "p")
+        rows = rows.withColumns({"dt": F.col("gap"), "vals1": order("vals", "held"), "vals2": order("held", "vals")}).drop("vals", "held")
+        rows = rows.join(p.withColumnRenamed("vals", "vals1"), ["attr", "dt", "vals1", "vals2"])
+    w = F.when(F.col("gap") == 0, 1.0).otherwise(F.coalesce("p", F.lit(0.0)))
+    return rows.groupBy("entity_id", "cluster_id").agg((F.sum(w * F.col("sim")) / n_attrs).alias("score")).where(F.col("score") >= theta)
 
 
 def support_confidence(members: DataFrame) -> DataFrame:

@@ -26,7 +26,7 @@ def over_specific(stats: DataFrame, tau: float = 0.5) -> DataFrame:
 def apply_mapping(rows: DataFrame, taxonomy: DataFrame, column: str = "vals") -> DataFrame:
     """Value sets mapped to categories; values without one stay."""
     kept = [c for c in rows.columns if c != column]
-    each = rows.select(*kept, F.explode(column).alias("value")).join(F.broadcast(taxonomy), ["attr", "value"], "left")
+    each = rows.select(*kept, F.explode(column).alias("value")).join(taxonomy, ["attr", "value"], "left")
     return each.groupBy(*kept).agg(F.sort_array(F.collect_set(F.coalesce("category", "value"))).alias(column))
 
 

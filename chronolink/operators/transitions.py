@@ -126,7 +126,7 @@ def lookup(queries: DataFrame, model: TransitionModel, unseen_cap: str | None =
     """
     at = ["attr", "k"]
     key = lambda df: df.withColumnRenamed("dt", "k")
-    q = queries.join(F.broadcast(model.bounds), "attr", "left").withColumn("k", F.least("dt", F.col("max_lifespan") - 1))
+    q = queries.join(model.bounds, "attr", "left").withColumn("k", F.least("dt", F.col("max_lifespan") - 1))
     if empty == "nearest":  # one short list an attribute: its differences are fewer than its longest lifespan
         known = model.totals.groupBy("attr").agg(F.collect_list("dt").alias("known"))
         q = q.join(F.broadcast(known), "attr", "left").withColumn("k", F.coalesce(F.array_max(F.filter("known", lambda d: d <= F.col("k"))), "k"))
@@ -157,7 +157,7 @@ def interval_probability(queries: DataFrame, model: TransitionModel) -> DataFram
     negative one asks for the way back. So the work follows the sum of the lengths, not their product.
     """
     d = F.col("d")
-    rows = queries.join(F.broadcast(model.bounds), "attr", "left").withColumn("d", F.explode(F.sequence(F.col("b2") - F.col("e"), F.col("e2") - F.col("b"))))
+    rows = queries.join(model.bounds, "attr", "left").withColumn("d", F.explode(F.sequence(F.col("b2") - F.col("e"), F.col("e2") - F.col("b"))))
     rows = rows.withColumn("w", overlap_count(F.col("b"), F.col("e"), F.col("b2"), F.col("e2"), d))
     far = F.coalesce(F.col("max_lifespan") - 1, F.lit(0))
     dt = F.when(d == 0, 0).otherwise(F.least(F.abs(d), F.greatest(far, F.lit(1))))
@@ -179,7 +179,7 @@ def category_transitions(counts: DataFrame, taxonomy: DataFrame) -> DataFrame:
     """Probability by category of origin and end, and whether the value itself stays; (attr, dt, c, c2, same, n, p)."""
     one = taxonomy.select("attr", F.col("value").alias("v"), F.col("category").alias("c"))
     two = taxonomy.select("attr", F.col("value").alias("v2"), F.col("category").alias("c2"))
-    rows = counts.join(F.broadcast(one), ["attr", "v"]).join(F.broadcast(two), ["attr", "v2"])
+    rows = counts.join(one, ["attr", "v"]).join(two, ["attr", "v2"])
     sums = rows.groupBy("attr", "dt", "c", "c2", (F.col("v") == F.col("v2")).alias("same")).agg(F.sum("n").alias("n"))
     return sums.withColumn("p", F.col("n") / F.sum("n").over(Window.partitionBy("attr", "dt", "c")))
 

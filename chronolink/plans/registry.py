@@ -6,6 +6,7 @@ b boolean. Both sides are cast by it.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions import similarity, tables
 from ..operators import baselines, clustering, freshness, generalise, matching, metrics, relational, timeline, transitions
-from ..sources.tables import drain, read_table, settle, stream_table
+from ..sources.tables import drain, load_parts, read_table, save_parts, settle, shared_folder, stream_table
 from ..streaming import maintenance
 from . import pipeline
 from . import workloads as w
@@ -93,7 +94,12 @@ query("max_lifespan", "attr:s max_lifespan:l", f"WITH {FACTS}{OBSERVED} SELECT a
 query("completeness", "entity_id:l complete:b covered:l", f"WITH {FACTS}{CARRY}{INSTANTS}, c AS (SELECT entity_id, attr, count(DISTINCT t) AS k FROM pv WHERE t BETWEEN 8 AND 27 GROUP BY ALL), every AS (SELECT DISTINCT entity_id, attr FROM prof) SELECT entity_id, sum(CASE WHEN coalesce(k,0)=20 THEN 1 ELSE 0 END)=3 AS complete, sum(coalesce(k,0)) AS covered FROM every LEFT JOIN c USING (entity_id, attr) GROUP BY entity_id")(lambda s, sf: timeline.completeness(w.profiles(s, sf, False), 8, 27, w.ATTRS))
 query("profile_gaps", "entity_id:l attr:s gap_b:l gap_e:l", f"WITH {FACTS}{OBSERVED}, h AS (SELECT entity_id, attr, unnest(range(b, e+1)) AS t FROM prof), every AS (SELECT entity_id, attr, unnest(range(0, 28)) AS t FROM (SELECT DISTINCT entity_id, attr FROM prof)), miss AS (SELECT * FROM every WHERE NOT EXISTS (SELECT 1 FROM h WHERE h.entity_id=every.entity_id AND h.attr=every.attr AND h.t=every.t)), g AS (SELECT *, t - row_number() OVER (PARTITION BY entity_id, attr ORDER BY t) AS k FROM miss) SELECT entity_id, attr, min(t) AS gap_b, max(t) AS gap_e FROM g GROUP BY entity_id, attr, k")(lambda s, sf: timeline.gaps(w.observed_profiles(s, sf), 0, 27))
 query("clean_prefix", SEQ, f"WITH {FACTS}{OBSERVED}, sp AS (SELECT entity_id, min(b) AS b0, max(e) AS e0 FROM prof GROUP BY ALL) SELECT p.entity_id, attr, b, least(e, b0+ceil((e0-b0+1)*0.3)-1) AS e, vals FROM prof p JOIN sp USING (entity_id) WHERE b <= b0+ceil((e0-b0+1)*0.3)-1")(lambda s, sf: timeline.clean_prefix(w.observed_profiles(s, sf), 0.3))
-query("sequence_violations", "reason:s n:l", "SELECT 'x' AS reason, 0 AS n WHERE false")(lambda s, sf: timeline.violations(w.profiles(s, sf)).groupBy("reason").agg(F.count("*").alias("n")))
+_BROKEN = ("CASE entity_id % 4 WHEN 0 THEN e + 1 WHEN 1 THEN b - 1 ELSE e END AS e", "CASE WHEN entity_id % 4 = 2 THEN {none} ELSE vals END AS vals")
+query("sequence_violations", "entity_id:l attr:s b:l reason:s", f"""WITH {FACTS_ALL}{CARRY}, broken AS (SELECT entity_id, attr, b, {_BROKEN[0]}, {_BROKEN[1].format(none="[]")} FROM prof),
+nxt AS (SELECT *, lead(b) OVER k AS nb, lead(vals) OVER k AS nv FROM broken WINDOW k AS (PARTITION BY entity_id, attr ORDER BY b, e)),
+r AS (SELECT entity_id, attr, b, CASE WHEN len(vals)=0 THEN 'empty' WHEN b>e THEN 'reversed' WHEN nb<=e THEN 'overlap' WHEN nv=vals AND nb=e+1 THEN 'repeated' END AS reason FROM nxt) SELECT * FROM r WHERE reason IS NOT NULL""")(
+    lambda s, sf: timeline.violations(w.profiles(s, sf).selectExpr("entity_id", "attr", "b", _BROKEN[0], _BROKEN[1].format(none="cast(array() as array<string>)")))
+)
 
 
 @query("canonical_from_intervals", SEQ, f"WITH {FACTS}, iv AS (SELECT entity_id, attr, value, t AS b, t+3 AS e FROM facts), i AS (SELECT DISTINCT entity_id, attr, value, unnest(range(b, e+1)) AS t FROM iv), sets AS (SELECT entity_id, attr, t, list_sort(list(DISTINCT value)) AS vals FROM i GROUP BY ALL)" + OBSERVED.removeprefix(SETS) + " SELECT * FROM prof")
@@ -134,7 +140,11 @@ query("transition_global", "attr:s dt:l total_n:l p_same:d p_diff:d", f"{M} SELE
 _PROBE = "probe AS (SELECT 'priority' AS attr, dt, v, v2 FROM (VALUES (0),(1),(3),(8),(40)) d(dt), (SELECT DISTINCT o_orderpriority AS v FROM orders UNION ALL SELECT 'X' UNION ALL SELECT 'Y') a, (SELECT DISTINCT o_orderpriority AS v2 FROM orders UNION ALL SELECT 'X' UNION ALL SELECT 'Y') b)"
 
 
-@query("transition_lookup_cases", "attr:s dt:l v:s v2:s p:d", f"{M}, {_PROBE} SELECT attr, dt, v, v2, {_look('p', 'q.dt', 'q.v', 'q.v2', 'q.attr')} FROM probe q")
+_RULE = """asked_k AS (SELECT q.*, least(dt, (SELECT l FROM bounds z WHERE z.attr=q.attr)-1) AS k FROM probe q)"""
+_RULES = "CASE WHEN q.dt=0 THEN 'zero' WHEN EXISTS (SELECT 1 FROM pairs z WHERE z.attr=q.attr AND z.dt=q.k AND z.v=q.v AND z.v2=q.v2) THEN 'seen' WHEN EXISTS (SELECT 1 FROM rowp z WHERE z.attr=q.attr AND z.dt=q.k AND z.v=q.v) THEN CASE WHEN EXISTS (SELECT 1 FROM colp z WHERE z.attr=q.attr AND z.dt=q.k AND z.v2=q.v2) THEN 'case1' ELSE 'case2' END WHEN EXISTS (SELECT 1 FROM colp z WHERE z.attr=q.attr AND z.dt=q.k AND z.v2=q.v2) THEN 'case3' WHEN q.v=q.v2 THEN 'case4_same' ELSE 'case4_diff' END AS rule"
+
+
+@query("transition_lookup_cases", "attr:s dt:l v:s v2:s p:d rule:s", f"{M}, {_PROBE}, {_RULE} SELECT attr, dt, v, v2, {_look('p', 'q.dt', 'q.v', 'q.v2', 'q.attr')}, {_RULES} FROM asked_k q")
 def _lookup(s, sf):
     values = read_table(s, sf, "orders").agg(F.array_union(F.collect_set("o_orderpriority"), F.lit(["X", "Y"])).alias("all"))
     probe = values.select("all", F.explode(F.lit([0, 1, 3, 8, 40])).alias("dt")).select("all", "dt", F.explode("all").alias("v")).select(F.lit("priority").alias("attr"), "dt", "v", F.explode("all").alias("v2"))
@@ -154,7 +164,16 @@ def _rare(s, sf):
 
 
 query("generalised_counts", CNT, f"WITH {FACTS_ALL}, part_f AS (SELECT entity_id, attr, r_name AS value, t FROM facts JOIN nation ON n_name=value JOIN region ON n_regionkey=r_regionkey WHERE attr='snation'){CARRY.replace('FROM facts', 'FROM part_f')}{INSTANTS}{COUNTS} SELECT * FROM cnt")(lambda s, sf: transitions.count_transitions(generalise.generalise(w.profiles(s, sf).where("attr = 'snation'"), w.taxonomy(s, sf))))
-query("over_specific", "attr:s ratio:d", f"WITH {FACTS_ALL}{CARRY}, u AS (SELECT attr, value, count(*) AS k FROM (SELECT attr, unnest(vals) AS value FROM prof) GROUP BY ALL) SELECT attr, count(*)/sum(k) AS ratio FROM u GROUP BY attr HAVING count(*)/sum(k) > 0.001")(lambda s, sf: generalise.over_specific(generalise.value_stats(w.profiles(s, sf)), 0.001))
+_SPEC = "UNION ALL SELECT 'order', count(DISTINCT o_orderkey)/count(*) FROM ords"
+query("over_specific", "attr:s ratio:d", f"WITH {FACTS_ALL}{CARRY}, u AS (SELECT attr, value, count(*) AS k FROM (SELECT attr, unnest(vals) AS value FROM prof) GROUP BY ALL), r AS (SELECT attr, count(*)/sum(k) AS ratio FROM u GROUP BY attr {_SPEC}) SELECT * FROM r WHERE ratio > 0.5")(lambda s, sf: _over_specific(s, sf))
+
+
+def _over_specific(s, sf):
+    """The order itself as an attribute is as specific as values get."""
+    order = w.orders_long(s, sf).where("attr = 'status'").select("entity_id", F.lit("order").alias("attr"), F.col("o_orderkey").cast("string").alias("value"), "t")
+    return generalise.over_specific(generalise.value_stats(w.profiles(s, sf).unionByName(timeline.observed(order))), 0.5)
+
+
 query("bucketed_counts", CNT, f"WITH {FACTS}, part_f AS (SELECT * FROM facts WHERE attr='priceband'){OBSERVED.replace('FROM facts', 'FROM part_f')}{INSTANTS}{COUNTS} SELECT * FROM cnt")(lambda s, sf: transitions.count_transitions(w.observed_profiles(s, sf).where("attr = 'priceband'")))
 
 _TRIPLES = "tri AS (SELECT *, row_number() OVER (PARTITION BY entity_id, attr ORDER BY b) AS k FROM prof WHERE attr='priority'), qq AS (SELECT concat_ws('-', x.entity_id, x.k, y.k) AS qid, x.attr, x.b, x.e, x.vals, y.b AS b2, y.e AS e2, y.vals AS vals2 FROM tri x JOIN tri y ON x.entity_id=y.entity_id AND y.k=x.k+3)"
@@ -255,7 +274,7 @@ def _attach(s, sf):
     return clustering.attach_snapshot(stale, sigs, dist)
 
 
-@query("stale_residuals", "entity_id:l record_id:s attr:s", f"{_SNAP} SELECT entity_id, record_id, attr FROM rec r WHERE source NOT IN (SELECT source FROM fresh) AND NOT EXISTS (SELECT 1 FROM att a WHERE a.entity_id=r.entity_id AND a.record_id=r.record_id AND a.attr=r.attr)")
+@query("stale_residuals", "entity_id:l record_id:s attr:s", f"{_SNAP} SELECT entity_id, record_id, attr FROM rec r ANTI JOIN fresh USING (source) ANTI JOIN (SELECT DISTINCT entity_id, record_id, attr FROM att) a USING (entity_id, record_id, attr)")
 def _residuals(s, sf):
     _, stale, _, sigs, dist = _snapshot(s, sf)
     return clustering.residuals(stale, clustering.attach_snapshot(stale, sigs, dist))
@@ -268,7 +287,10 @@ def _conf(s, sf):
     return clustering.confidence(members.select(late.columns).unionByName(late), sigs, dist)
 
 
-query("single_pass_clusters", "entity_id:l cluster_id:l record_id:s")(lambda s, sf: clustering.single_pass(w.matched(w.records(s, sf))))
+_ONE_SCAN = f"WITH {ORDERS}{RECORDS}, body AS (SELECT entity_id, record_id, t, string_agg(attr || '=' || value, ';' ORDER BY attr) AS body FROM rec GROUP BY ALL), first AS (SELECT *, first_value(t) OVER f AS t0, first_value(record_id) OVER f AS r0 FROM body WINDOW f AS (PARTITION BY entity_id, body ORDER BY t, record_id)) SELECT entity_id, dense_rank() OVER (PARTITION BY entity_id ORDER BY t0, r0) AS cluster_id, record_id FROM first"
+query("single_pass_clusters", "entity_id:l cluster_id:l record_id:s", _ONE_SCAN)(lambda s, sf: clustering.single_pass(w.matched(w.records(s, sf))))
+# with every ninth record misspelt, likeness of strings finds the clusters of the records as they were
+query("single_pass_similar", "entity_id:l cluster_id:l record_id:s", _ONE_SCAN)(lambda s, sf: clustering.single_pass(w.misspelt(w.matched(w.records(s, sf))), 0.95, similarity="text"))
 query("stale_attach_sequential", "entity_id:l cluster_id:l origin:s attr:s vals:a conf:d")(lambda s, sf: clustering.generate(w.matched(w.records(s, sf)), _dist(s, sf)).signatures)
 
 # --- phase II -------------------------------------------------------------------------------------------------------
@@ -307,6 +329,7 @@ def _augment(s, sf, strategy):
 
 
 query("augment_grouped", LOG)(lambda s, sf: _augment(s, sf, "grouped").log)
+query("augment_lazy", LOG)(lambda s, sf: _augment(s, sf, "lazy").log)
 query("augment_rounds", LOG)(lambda s, sf: _augment(s, sf, "rounds").log)
 query("augmented_profiles", SEQ)(lambda s, sf: _augment(s, sf, "grouped").profiles)
 query("lambda_sweep", "lam:d accepted:l")(lambda s, sf: _sweep(_augment(s, sf, "grouped").log))
@@ -324,6 +347,17 @@ def _sweep(log: DataFrame) -> DataFrame:
 query("full_pipeline_quality", "entity_id:l matched:l precision:d recall:d")(lambda s, sf: pipeline.flagship(s, sf))
 query("method_comparison", "method:s micro_precision:d micro_recall:d micro_accuracy:d micro_completeness:d")(lambda s, sf: pipeline.compare(pipeline.setting(s, sf)))
 
+# --- careers: values that follow one another --------------------------------------------------------------------------
+
+_TITLES = ", ".join(f"({k}, {i}, '{t}')" for k, track in enumerate(w.TRACKS) for i, t in enumerate(track))
+_CAREER = f"""cper AS (SELECT o_custkey AS entity_id, CAST((year(o_orderdate)-1995)*4+quarter(o_orderdate)-1 AS INT) AS t, max(CASE WHEN o_orderkey*7919%100<45 THEN 1 ELSE 0 END) AS up, max(CASE WHEN o_orderkey*7919%100<45 AND o_orderkey*7919%100%5<4 THEN 1 ELSE 0 END) AS moved, max(CASE WHEN o_orderkey*31%100<8 THEN 1 ELSE 0 END) AS went FROM orders GROUP BY ALL),
+cat AS (SELECT entity_id, t, sum(up) OVER k AS up, sum(moved) OVER k AS moved, sum(went) OVER k AS went FROM cper WINDOW k AS (PARTITION BY entity_id ORDER BY t)),
+ladder(track, step, title) AS (VALUES {_TITLES}),
+facts AS (SELECT entity_id, 'title' AS attr, title AS value, t FROM cat JOIN ladder ON track=entity_id%3 AND step=least(up, 4) UNION ALL SELECT entity_id, 'org', 'Company ' || chr(CAST(65+(entity_id*7+moved*5)%20 AS INT)), t FROM cat UNION ALL SELECT entity_id, 'location', {list(w.PLACES)}[CAST((entity_id*3+went)%{len(w.PLACES)}+1 AS INT)], t FROM cat)"""
+query("career_sequences", SEQ, f"WITH {_CAREER}{OBSERVED} SELECT * FROM prof")(lambda s, sf: w.observed_profiles(s, sf, "careers"))
+query("career_transitions", CNT, f"WITH {_CAREER}{OBSERVED}{INSTANTS}{COUNTS} SELECT * FROM cnt")(lambda s, sf: transitions.count_transitions(w.observed_profiles(s, sf, "careers")))
+query("career_comparison", "method:s micro_precision:d micro_recall:d micro_accuracy:d micro_completeness:d")(lambda s, sf: pipeline.compare(pipeline.setting(s, sf, pipeline.CAREERS), pipeline.CAREERS))
+
 # --- baselines and measures -------------------------------------------------------------------------------------------
 
 query("recurrence_model", "attr:s dt:l p_rec:d", f"{M} SELECT attr, dt, diag_n/total_n AS p_rec FROM tot")(lambda s, sf: baselines.recurrence_model(transitions.count_transitions(w.observed_profiles(s, sf))))
@@ -405,7 +439,11 @@ def _overlap(s, sf):
     return relational.interval_join(p.where("attr = 'priority'").select("entity_id", "b", "e"), right, ["entity_id"], 8)
 
 
-query("name_soundex_blocks", "code:s n:l")(lambda s, sf: similarity.soundex_blocks(read_table(s, sf, "part"), "p_name").groupBy("code").agg(F.count("*").alias("n")))
+_SOUND = "substr(upper(p_name), 1, 1) || rpad(substr(replace(substr({runs}, 2), '0', ''), 1, 3), 3, '0')"
+_CODES = "translate(substr(upper(p_name), 1, 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', '01230127022455012623017202') || regexp_replace(replace(translate(substr(upper(p_name), 2), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', '01230127022455012623017202'), '7', ''), '[^0-9]', '0', 'g')"
+for _digit in "123456":
+    _CODES = f"regexp_replace({_CODES}, '{_digit}+', '{_digit}', 'g')"
+query("name_soundex_blocks", "code:s n:l", f"SELECT {_SOUND.format(runs=_CODES)} AS code, count(*) AS n FROM part GROUP BY ALL")(lambda s, sf: similarity.soundex_blocks(read_table(s, sf, "part"), "p_name").groupBy("code").agg(F.count("*").alias("n")))
 
 _PAIRS = "pp AS (SELECT x.attr, greatest(1, y.b-x.e) AS low, y.e-x.b AS high FROM prof x JOIN prof y ON x.entity_id=y.entity_id AND x.attr=y.attr AND x.b<=y.b)"
 
@@ -450,3 +488,42 @@ def _stream_delays(s, sf):
 def _stream_transitions(s, sf):
     facts = w.event_facts(s, sf, stream_table(s, sf, "events")).where("attr = 'type'")
     return transitions.counts_from_points(drain(maintenance.running_transitions(facts), "append", "points"))
+
+# --- parts that the whole methods use, by themselves ----------------------------------------------------------------------
+
+
+@query("stored_model", "attr:s dt:l v:s v2:s n:l p:d", f"{M} SELECT * FROM pairs")
+def _stored(s, sf):
+    """The model written by attribute and read back."""
+    path = f"{shared_folder(s)}/model-{uuid.uuid4().hex}"
+    save_parts(_model(s, sf), path)
+    return load_parts(s, transitions.TransitionModel, path).pairs
+
+
+@query("support_confidence", "entity_id:l cluster:s conf:d", f"{_SNAP} SELECT entity_id, cluster, count(DISTINCT source) AS conf FROM (SELECT entity_id, cluster, source FROM cm UNION ALL SELECT entity_id, cluster, source FROM att) GROUP BY ALL")
+def _support(s, sf):
+    _, stale, members, sigs, dist = _snapshot(s, sf)
+    every = members.select("entity_id", "cluster", "source").unionByName(clustering.attach_snapshot(stale, sigs, dist).select("entity_id", "cluster", "source"))
+    return baselines.support_confidence(every.withColumnRenamed("cluster", "cluster_id")).withColumnRenamed("cluster_id", "cluster")
+
+
+@query("record_similarity", "a:l b:l similarity:d", f"WITH {FACTS_ALL}{CARRY}, nm AS (SELECT c_custkey AS entity_id, n_name || '-' || c_mktsegment AS name FROM customer JOIN nation ON c_nationkey=n_nationkey), v AS (SELECT name, entity_id AS id, attr, vals FROM prof JOIN nm USING (entity_id) WHERE b<=12 AND e>=12) SELECT x.id AS a, y.id AS b, min(len(list_intersect(x.vals, y.vals))/len(list_distinct(list_concat(x.vals, y.vals)))) AS similarity FROM v x JOIN v y ON x.name=y.name AND x.attr=y.attr AND x.id<y.id GROUP BY ALL")
+def _record_similarity(s, sf):
+    now = timeline.values_at(w.profiles(s, sf), 12).join(w.names(s, sf), "entity_id").withColumnRenamed("entity_id", "id")
+    return similarity.record_similarity(now, now).where("a < b")
+
+
+@query("long_to_wide", "o_orderkey:l status:s priority:s", "SELECT o_orderkey, o_orderstatus AS status, o_orderpriority AS priority FROM orders")
+def _wide(s, sf):
+    wide = relational.long_to_wide(w.orders_long(s, sf).where("attr <> 'priceband'"), ["o_orderkey"])
+    return wide.select("o_orderkey", F.col("values")["status"].alias("status"), F.col("values")["priority"].alias("priority"))
+
+
+query("fresh_sources_strict", "source:s least_p0:d", f"{D}, z AS (SELECT source, attr, coalesce(sum(p) FILTER (eta=0), 0) AS p0 FROM dist GROUP BY ALL) SELECT source, min(p0) AS least_p0 FROM z GROUP BY source HAVING min(p0) > 0.3 AND count(DISTINCT attr) = 3")(lambda s, sf: freshness.fresh_sources(_dist(s, sf), 0.3, "stale", tuple(w.ATTRS)))
+
+
+@query("resolved_overlaps", SEQ, f"WITH {FACTS}{CARRY}, tri AS (SELECT entity_id, attr, b, e, vals, 1.0 AS pr FROM prof UNION ALL SELECT entity_id, attr, b+1, e+2, vals, 2.0 FROM prof), inst AS (SELECT entity_id, attr, t, vals, pr, b FROM (SELECT *, unnest(range(b, e+1)) AS t FROM tri)), msets AS (SELECT entity_id, attr, t, CASE WHEN attr='status' THEN max_by(vals, (pr, -b, array_to_string(vals, '|'))) ELSE list_sort(list_distinct(flatten(list(vals)))) END AS vals FROM inst GROUP BY entity_id, attr, t)" + OBSERVED.removeprefix(SETS).replace("prof AS", "merged AS").replace("FROM sets", "FROM msets").replace("isl", "misl") + " SELECT * FROM merged")
+def _resolved(s, sf):
+    p = w.profiles(s, sf, False)
+    late = p.select("entity_id", "attr", (F.col("b") + 1).alias("b"), (F.col("e") + 2).alias("e"), "vals", F.lit(2.0).alias("priority"))
+    return timeline.resolve_overlaps(p.select("entity_id", "attr", "b", "e", "vals", F.lit(1.0).alias("priority")).unionByName(late), ["status"])

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators import timeline
@@ -41,9 +41,9 @@ def profiles(spark: SparkSession, sf: str, nations: bool = True) -> DataFrame:
     return timeline.carry_forward(facts(spark, sf, nations), HORIZON)
 
 
-def observed_profiles(spark: SparkSession, sf: str) -> DataFrame:
+def observed_profiles(spark: SparkSession, sf: str, workload: str = "orders") -> DataFrame:
     """What is known at observed quarters alone: against these, a source without lag has no delay."""
-    return timeline.observed(facts(spark, sf, False))
+    return timeline.observed(facts(spark, sf, False) if workload == "orders" else careers_long(spark, sf).select("entity_id", "attr", "value", "t"))
 
 
 def taxonomy(spark: SparkSession, sf: str) -> DataFrame:
@@ -58,7 +58,7 @@ def names(spark: SparkSession, sf: str, split: bool = False) -> DataFrame:
     return c.select(F.col("c_custkey").alias("entity_id"), F.concat_ws("-", *parts).alias("name"))
 
 
-def records(spark: SparkSession, sf: str, split: bool = False, lines: DataFrame | None = None) -> DataFrame:
+def records(spark: SparkSession, sf: str, split: bool = False, lines: DataFrame | None = None, workload: str = "orders") -> DataFrame:
     """Planted sources: (record_id, owner, name, source, t, attr, vals), one record a line item, dated with its source's lag.
 
     Lines 1-3 are of the registry, without lag; 4-5 of the network, four quarters late for every seventh part; 6-7
@@ -70,11 +70,58 @@ def records(spark: SparkSession, sf: str, split: bool = False, lines: DataFrame
     lag = F.when(F.col("l_linenumber") <= 3, 0).when(F.col("l_linenumber") <= 5, F.when(part % 7 == 0, 4).otherwise(0)).otherwise(F.when(part % 4 == 0, 0).otherwise(2 + part % 4))
     key = F.concat_ws("-", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", F.date_format("l_shipdate", "yyyy-MM-dd"))
     lines = line.select("l_orderkey", key.alias("record_id"), source.alias("source"), lag.cast("int").alias("lag"))
-    long = orders_long(spark, sf)
+    long = orders_long(spark, sf) if workload == "orders" else careers_long(spark, sf)
     rows = lines.join(long, F.col("l_orderkey") == F.col("o_orderkey")).join(names(spark, sf, split), "entity_id")
     return rows.select("record_id", F.col("entity_id").alias("owner"), "name", "source", (F.col("t") + F.col("lag")).cast("int").alias("t"), "attr", F.array("value").alias("vals"))
 
 
+# --- careers: planted transitions ------------------------------------------------------------------------------------
+
+CAREER = ["title", "org", "location"]
+#: Titles of three tracks in the order in which a career takes them, and places.
+TRACKS = (
+    ("Engineer", "Senior Engineer", "Team Lead", "Director", "Chief Technologist"),
+    ("Analyst", "Consultant", "Project Manager", "Partner", "Chairman"),
+    ("Clerk", "Accountant", "Controller", "Treasurer", "Vice President"),
+)
+LEVELS = ("junior", "senior", "lead", "executive", "executive")
+PLACES = ("Chicago", "Boston", "Denver", "Seattle", "Austin", "Portland", "Atlanta", "Miami")
+
+
+def careers_long(spark: SparkSession, sf: str) -> DataFrame:
+    """(o_orderkey, entity_id, t, attr, value): a customer's title, organisation and place at each of its orders.
+
+    An order may bring a promotion, by its key and the more likely the lower the customer stands; four of five promotions also
+    change the organisation, and hardly any order the place. So which value follows which says much, that it recurs little.
+    """
+    key = F.col("o_orderkey")
+    o = read_table(spark, sf, "orders").select("o_orderkey", F.col("o_custkey").alias("entity_id"), _quarter("o_orderdate").alias("t"))
+    draw = (key * 7919) % 100
+    marks = {"up": (draw < 45).cast("int"), "moved": ((draw < 45) & (draw % 5 < 4)).cast("int"), "went": ((key * 31) % 100 < 8).cast("int")}
+    per = o.groupBy("entity_id", "t").agg(*[F.max(c).alias(k) for k, c in marks.items()])
+    upto = Window.partitionBy("entity_id").orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
+    own = F.col("entity_id")
+    at = per.select("entity_id", "t", *[F.sum(k).over(upto).alias(k) for k in marks])
+    step = (F.least("up", F.lit(4)) + 1).cast("int")
+    track = F.element_at(F.array(*[F.array(*[F.lit(x) for x in t]) for t in TRACKS]), (own % 3 + 1).cast("int"))
+    org = F.concat(F.lit("Company "), F.char((F.lit(65) + (own * 7 + F.col("moved") * 5) % 20).cast("int")))
+    place = F.element_at(F.array(*[F.lit(x) for x in PLACES]), ((own * 3 + F.col("went")) % len(PLACES) + 1).cast("int"))
+    wide = at.select("entity_id", "t", F.element_at(track, step).alias("title"), org.alias("org"), place.alias("location"))
+    return o.join(wide, ["entity_id", "t"]).unpivot(["o_orderkey", "entity_id", "t"], CAREER, "attr", "value")
+
+
+def career_levels(spark: SparkSession) -> DataFrame:
+    """(attr, value, category): the level of each title."""
+    return spark.createDataFrame([("title", t, level) for track in TRACKS for t, level in zip(track, LEVELS, strict=True)], "attr string, value string, category string")
+
+
+def misspelt(recs: DataFrame) -> DataFrame:
+    """Every ninth order's values with their last two letters in the wrong order, if they have more than two."""
+    odd = F.conv(F.substring(F.md5("record_id"), 1, 4), 16, 10).cast("int") % 9 == 0
+    wrong = lambda v: F.when(F.length(v) > 2, F.concat(F.substring(v, 1, F.length(v) - 2), F.reverse(F.right(v, F.lit(2))))).otherwise(v)
+    return recs.withColumn("vals", F.when(odd, F.transform("vals", wrong)).otherwise(F.col("vals")))
+
+
 def single_source_records(spark: SparkSession, sf: str, split: bool = False) -> DataFrame:
     """As ``records``, one record an order, all from the registry and all up to date."""
     long = orders_long(spark, sf).join(names(spark, sf, split), "entity_id")
