@@ -357,6 +357,7 @@ facts AS (SELECT entity_id, 'title' AS attr, title AS value, t FROM cat JOIN lad
 query("career_sequences", SEQ, f"WITH {_CAREER}{OBSERVED} SELECT * FROM prof")(lambda s, sf: w.observed_profiles(s, sf, "careers"))
 query("career_transitions", CNT, f"WITH {_CAREER}{OBSERVED}{INSTANTS}{COUNTS} SELECT * FROM cnt")(lambda s, sf: transitions.count_transitions(w.observed_profiles(s, sf, "careers")))
 query("career_comparison", "method:s micro_precision:d micro_recall:d micro_accuracy:d micro_completeness:d")(lambda s, sf: pipeline.compare(pipeline.setting(s, sf, pipeline.CAREERS), pipeline.CAREERS))
+query("career_linker_curve", "model:s theta:d precision:d recall:d")(lambda s, sf: pipeline.linker_curve(pipeline.setting(s, sf, pipeline.CAREERS), pipeline.CAREERS))
 
 # --- baselines and measures -------------------------------------------------------------------------------------------
 

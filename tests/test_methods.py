@@ -7,9 +7,9 @@ import compare
 import pytest
 from pyspark.sql import functions as F
 
-from chronolink.functions.similarity import jaro_winkler
+from chronolink.functions.similarity import Likeness, jaro_winkler
 from chronolink.operators import clustering, freshness, matching, relational, timeline, transitions
-from chronolink.plans import registry
+from chronolink.plans import pipeline, registry
 
 SF = "/root/testdata/sf0.001"
 TRIPLES = "entity_id long, attr string, b int, e int, vals array<string>"
@@ -98,8 +98,41 @@ def test_conflicts_are_pruned():
 
 
 def test_strategies_agree(spark):
-    a, b = (registry.QUERIES[k](spark, SF).collect() for k in ("augment_grouped", "augment_rounds"))
-    assert a and {tuple(r) for r in a} == {tuple(r) for r in b}
+    a, b, c = (registry.QUERIES[k](spark, SF).collect() for k in ("augment_grouped", "augment_rounds", "augment_lazy"))
+    assert a and {tuple(r) for r in a} == {tuple(r) for r in b} == {tuple(r) for r in c}
+
+
+def test_a_large_model_is_left_to_joins(spark, monkeypatch):
+    few = registry.QUERIES["augment_lazy"](spark, SF).collect()
+    monkeypatch.setattr(matching, "MODEL_ROWS", 10)
+    assert {tuple(r) for r in few} == {tuple(r) for r in registry.QUERIES["augment_lazy"](spark, SF).collect()}
+
+
+def test_likeness():
+    like = Likeness("text", [("a", frozenset({"x", "common"})), ("a", frozenset({"y", "common"})), ("a", frozenset({"common"}))])
+    assert like("a", frozenset({"manager"}), frozenset({"manger"})) == jaro_winkler("manager", "manger") > 0.95
+    assert like("a", frozenset({"manager"}), frozenset({"manger", "clerk"})) == jaro_winkler("manager", "manger")
+    rare, common = (like("a", frozenset({v, "p"}), frozenset({v, "q"})) for v in ("x", "common"))
+    assert 0 < common < rare < 1 and Likeness()("a", frozenset("pq"), frozenset("pr")) == 1 / 3
+
+
+def test_transitions_beat_recurrence(spark):
+    """On careers, whose values follow one another, one linker does better with the transition model at the same threshold."""
+    rows = {(r.model, r.theta): r for r in pipeline.linker_curve(pipeline.setting(spark, SF, pipeline.CAREERS), pipeline.CAREERS, (0.3, 0.35)).collect()}
+    for theta in (0.3, 0.35):
+        a, b = rows["transition", theta], rows["recurrence", theta]
+        assert a.precision > b.precision and a.recall > b.recall
+
+
+def test_states_by_name_are_those_of_each_target(spark):
+    """Forming states once for a name gives each target what its own records would."""
+    s = pipeline.setting(spark, SF)
+    shared = pipeline.states_of(s)
+    own = clustering.generate(s.candidates, s.dist)
+    for a, b in ((shared.members, own.members), (shared.signatures, own.signatures)):
+        cols = sorted(a.columns)
+        seen = [sorted(str([x[c] if not isinstance(x[c], float) else round(x[c], 9) for c in cols]) for x in df.collect()) for df in (a, b)]
+        assert seen[0] == seen[1] != []
 
 
 def test_jaro_winkler():
