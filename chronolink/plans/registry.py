@@ -322,17 +322,45 @@ def _conflicts(s, sf):
 LOG = "entity_id:l round:l cluster_id:l score:d"
 
 
+def _best(rows: str) -> str:
+    """Live states with the target's best one and its score: the mean chance per attribute, over three attributes."""
+    return f"""SELECT * EXCLUDE (each), first_value(cluster_id) OVER w AS best, first_value(each) OVER w AS score
+  FROM (SELECT *, sum(CASE WHEN n>0 THEN s/n ELSE 0 END) OVER (PARTITION BY entity_id, cluster_id)/3 AS each FROM ({rows}))
+  WINDOW w AS (PARTITION BY entity_id ORDER BY round(each, 12) DESC, cluster_id)"""
+
+
+# term: the chance of getting from each triple of the profile (no from_id) and from each state to each other state, either way in time
+_TERM = f"""org AS (SELECT entity_id, CAST(NULL AS INT) AS from_id, attr, b, e, vals FROM hist UNION ALL SELECT entity_id, cluster_id, attr, t_min, t_max, vals FROM st),
+met AS (SELECT o.entity_id, from_id, cluster_id, s.attr, e-b AS l, o.vals, t_min-b AS b2, t_max-b AS e2, s.vals AS vals2 FROM org o JOIN st s ON o.entity_id=s.entity_id AND o.attr=s.attr WHERE from_id IS NULL OR from_id<>cluster_id),
+qq AS MATERIALIZED (SELECT row_number() OVER () AS qid, * FROM (SELECT DISTINCT attr, l, vals, b2, e2, vals2 FROM met)),
+inst AS (SELECT qid, attr, vals, vals2, t, unnest(range(b2, e2+1)) AS t2 FROM (SELECT *, unnest(range(0, l+1)) AS t FROM qq)),
+way AS (SELECT qid, t*1000+t2 AS w, attr, abs(t2-t) AS dt, CASE WHEN t2<t THEN vals2 ELSE vals END AS x, CASE WHEN t2<t THEN vals ELSE vals2 END AS y FROM inst),
+each AS (SELECT qid, w, attr, dt, v, unnest(y) AS v2 FROM (SELECT *, unnest(x) AS v FROM way)), {_SETP},
+ip AS (SELECT qid, avg(p) AS p FROM per GROUP BY qid),
+term AS MATERIALIZED (SELECT entity_id, from_id, cluster_id, attr, p FROM met JOIN qq USING (attr, l, vals, b2, e2, vals2) JOIN ip USING (qid))"""
+_MERGED = f"""{M.replace("WITH", "WITH RECURSIVE", 1)}, {_STATES}, {_TERM},
+clash AS MATERIALIZED (SELECT DISTINCT x.entity_id, x.cluster_id AS best, y.cluster_id FROM st x JOIN st y ON x.entity_id=y.entity_id AND x.attr=y.attr AND x.t_min<=y.t_max AND y.t_min<=x.t_max AND x.vals<>y.vals WHERE x.attr IN ('{"', '".join(w.SINGLE)}')),
+seed AS (SELECT 1 AS round, st.entity_id, st.cluster_id, st.attr, coalesce(sum(p), 0.0) AS s, count(p) AS n FROM st LEFT JOIN term ON term.entity_id=st.entity_id AND term.cluster_id=st.cluster_id AND term.attr=st.attr AND from_id IS NULL GROUP BY ALL),
+live AS ({_best("SELECT * FROM seed")} UNION ALL {_best("""SELECT l.round+1 AS round, l.entity_id, l.cluster_id, l.attr, l.s+coalesce(p, 0.0) AS s, l.n+CASE WHEN p IS NULL THEN 0 ELSE 1 END AS n FROM live l
+  LEFT JOIN term t ON t.entity_id=l.entity_id AND t.from_id=l.best AND t.cluster_id=l.cluster_id AND t.attr=l.attr LEFT JOIN clash c ON c.entity_id=l.entity_id AND c.best=l.best AND c.cluster_id=l.cluster_id
+  WHERE l.score>0.1 AND l.cluster_id<>l.best AND c.best IS NULL""")}),
+log AS (SELECT DISTINCT entity_id, round, best AS cluster_id, score FROM live WHERE score>0.1)"""
+# res: what holds at each instant of tri (entity_id, attr, b, e, vals, pr), as disjoint triples
+_RESOLVED = """minst AS (SELECT entity_id, attr, t, vals, pr, b FROM (SELECT *, unnest(range(b, e+1)) AS t FROM tri)),
+msets AS (SELECT entity_id, attr, t, CASE WHEN attr='status' THEN max_by(vals, (pr, -b, array_to_string(vals, '|'))) ELSE list_sort(list_distinct(flatten(list(vals)))) END AS vals FROM minst GROUP BY entity_id, attr, t)""" + OBSERVED.removeprefix(SETS).replace("prof AS", "res AS").replace("FROM sets", "FROM msets").replace("isl", "misl")
+
+
 def _augment(s, sf, strategy):
     hist, sig = _simple_states(s, sf)
     members = sig.select("entity_id", "cluster_id", F.concat_ws("-", "entity_id", "cluster_id").alias("record_id"), F.lit("registry").alias("source"), F.col("t_min").alias("t")).distinct()
     return matching.augment(hist, clustering.States(members, sig.withColumn("origin", F.lit("fresh"))), _model(s, sf), w.ATTRS, w.SINGLE, 0.1, strategy)
 
 
-query("augment_grouped", LOG)(lambda s, sf: _augment(s, sf, "grouped").log)
-query("augment_lazy", LOG)(lambda s, sf: _augment(s, sf, "lazy").log)
-query("augment_rounds", LOG)(lambda s, sf: _augment(s, sf, "rounds").log)
-query("augmented_profiles", SEQ)(lambda s, sf: _augment(s, sf, "grouped").profiles)
-query("lambda_sweep", "lam:d accepted:l")(lambda s, sf: _sweep(_augment(s, sf, "grouped").log))
+query("augment_grouped", LOG, f"{_MERGED} SELECT * FROM log")(lambda s, sf: _augment(s, sf, "grouped").log)
+query("augment_lazy", LOG, f"{_MERGED} SELECT * FROM log")(lambda s, sf: _augment(s, sf, "lazy").log)
+query("augment_rounds", LOG, f"{_MERGED} SELECT * FROM log")(lambda s, sf: _augment(s, sf, "rounds").log)
+query("augmented_profiles", SEQ, f"{_MERGED}, tri AS (SELECT *, 1e9 AS pr FROM hist UNION ALL SELECT entity_id, attr, t_min, t_max, vals, 1.0 FROM st JOIN log USING (entity_id, cluster_id)), {_RESOLVED} SELECT * FROM res")(lambda s, sf: _augment(s, sf, "grouped").profiles)
+query("lambda_sweep", "lam:d accepted:l", f"{_MERGED}, low AS (SELECT min(score) OVER (PARTITION BY entity_id ORDER BY round) AS least FROM log) SELECT lam, (SELECT count(*) FROM low WHERE least>lam) AS accepted FROM (VALUES (0.1), (0.2), (0.3), (0.4)) z(lam)")(lambda s, sf: _sweep(_augment(s, sf, "grouped").log))
 
 
 def _sweep(log: DataFrame) -> DataFrame:
@@ -364,7 +392,15 @@ query("career_linker_curve", "model:s theta:d precision:d recall:d")(lambda s, s
 query("recurrence_model", "attr:s dt:l p_rec:d", f"{M} SELECT attr, dt, diag_n/total_n AS p_rec FROM tot")(lambda s, sf: baselines.recurrence_model(transitions.count_transitions(w.observed_profiles(s, sf))))
 
 
-@query("decay_model", "attr:s dt:l disagree:d agree:d", f"WITH {FACTS}{OBSERVED}, sp AS (SELECT attr, coalesce(nb, e+1)-b AS len, nb IS NOT NULL AS closed FROM (SELECT *, lead(b) OVER (PARTITION BY entity_id, attr ORDER BY b) AS nb FROM prof)), g AS (SELECT attr, unnest(range(0, greatest(max(e-b), 1)+1)) AS dt FROM prof GROUP BY attr), h AS (SELECT g.attr, g.dt, coalesce(count(*) FILTER (closed AND len<=dt), 0) AS c, coalesce(count(*) FILTER (NOT closed AND len>=dt), 0) AS o FROM g JOIN sp USING (attr) GROUP BY ALL), pr AS (SELECT x.attr, y.b-x.b AS d, count(*) AS every, count(*) FILTER (x.vals=y.vals) AS same FROM prof x JOIN prof y ON x.attr=y.attr AND x.entity_id<>y.entity_id AND y.b>=x.b AND y.b-x.b<=(SELECT max(dt) FROM g) GROUP BY ALL), a AS (SELECT g.attr, g.dt, sum(same)/sum(every) AS agree FROM g JOIN pr ON pr.attr=g.attr AND d<=g.dt GROUP BY ALL) SELECT h.attr, h.dt, CASE WHEN c+o>0 THEN c/(c+o) ELSE 0 END AS disagree, coalesce(agree, 0) AS agree FROM h LEFT JOIN a USING (attr, dt)")
+_DECAY = """sp AS (SELECT attr, coalesce(nb, e+1)-b AS len, nb IS NOT NULL AS closed FROM (SELECT *, lead(b) OVER (PARTITION BY entity_id, attr ORDER BY b) AS nb FROM prof)),
+g AS (SELECT attr, unnest(range(0, greatest(max(e-b), 1)+1)) AS dt FROM prof GROUP BY attr),
+h AS (SELECT g.attr, g.dt, coalesce(count(*) FILTER (closed AND len<=dt), 0) AS c, coalesce(count(*) FILTER (NOT closed AND len>=dt), 0) AS o FROM g JOIN sp USING (attr) GROUP BY ALL),
+pr AS (SELECT x.attr, y.b-x.b AS d, count(*) AS every, count(*) FILTER (x.vals=y.vals) AS same FROM prof x JOIN prof y ON x.attr=y.attr AND x.entity_id<>y.entity_id AND y.b>=x.b AND y.b-x.b<=(SELECT max(dt) FROM g) GROUP BY ALL),
+a AS (SELECT g.attr, g.dt, sum(same)/sum(every) AS agree FROM g JOIN pr ON pr.attr=g.attr AND d<=g.dt GROUP BY ALL),
+dec AS (SELECT h.attr, h.dt, CASE WHEN c+o>0 THEN c/(c+o) ELSE 0 END AS disagree, coalesce(agree, 0) AS agree FROM h LEFT JOIN a USING (attr, dt))"""
+
+
+@query("decay_model", "attr:s dt:l disagree:d agree:d", f"WITH {FACTS}{OBSERVED}, {_DECAY} SELECT * FROM dec")
 def _decay(s, sf):
     return baselines.decay_model(w.observed_profiles(s, sf))
 
@@ -374,14 +410,19 @@ def _static(s, sf):
     return baselines.static_link(w.matched(w.records(s, sf)), w.observed_profiles(s, sf).where("e <= 13"))
 
 
-@query("weighted_link", "entity_id:l cluster_id:l score:d", f"{M}, {_STATES}, met AS (SELECT s.entity_id, s.cluster_id, s.attr, greatest(0, t_min-h.e, h.b-t_max) AS gap, len(list_intersect(s.vals, h.vals))/len(list_distinct(list_concat(s.vals, h.vals))) AS sim FROM st s JOIN hist h ON s.entity_id=h.entity_id AND s.attr=h.attr), near AS (SELECT entity_id, cluster_id, attr, gap, max(sim) AS sim FROM met WHERE gap=(SELECT min(gap) FROM met m WHERE m.entity_id=met.entity_id AND m.cluster_id=met.cluster_id AND m.attr=met.attr) GROUP BY ALL), top AS (SELECT attr, max(dt) AS top FROM tot GROUP BY attr), wt AS (SELECT n.*, CASE WHEN gap=0 THEN 1.0 ELSE coalesce((SELECT diag_n/total_n FROM tot WHERE tot.attr=n.attr AND tot.dt=least(gap, top)), 0) END AS w FROM near n JOIN top USING (attr)) SELECT entity_id, cluster_id, CASE WHEN sum(w)>0 THEN sum(w*sim)/sum(w) ELSE 0 END AS score FROM wt GROUP BY ALL HAVING CASE WHEN sum(w)>0 THEN sum(w*sim)/sum(w) ELSE 0 END >= 0.4")
+_NEAR = """met AS (SELECT s.entity_id, s.cluster_id, s.attr, greatest(0, t_min-h.e, h.b-t_max) AS gap, len(list_intersect(s.vals, h.vals))/len(list_distinct(list_concat(s.vals, h.vals))) AS sim FROM st s JOIN hist h ON s.entity_id=h.entity_id AND s.attr=h.attr), near AS (SELECT entity_id, cluster_id, attr, gap, max(sim) AS sim FROM met WHERE gap=(SELECT min(gap) FROM met m WHERE m.entity_id=met.entity_id AND m.cluster_id=met.cluster_id AND m.attr=met.attr) GROUP BY ALL)"""
+_MEAN = "SELECT entity_id, cluster_id, CASE WHEN sum(w)>0 THEN sum(w*sim)/sum(w) ELSE 0 END AS score FROM wt GROUP BY ALL HAVING CASE WHEN sum(w)>0 THEN sum(w*sim)/sum(w) ELSE 0 END >= 0.4"
+
+
+@query("weighted_link", "entity_id:l cluster_id:l score:d", f"{M}, {_STATES}, {_NEAR}, top AS (SELECT attr, max(dt) AS top FROM tot GROUP BY attr), wt AS (SELECT n.*, CASE WHEN gap=0 THEN 1.0 ELSE coalesce((SELECT diag_n/total_n FROM tot WHERE tot.attr=n.attr AND tot.dt=least(gap, top)), 0) END AS w FROM near n JOIN top USING (attr)) {_MEAN}")
 def _weighted(s, sf):
     hist, sig = _simple_states(s, sf)
     rec = baselines.recurrence_model(transitions.count_transitions(w.observed_profiles(s, sf)))
     return baselines.weighted_link(sig, hist, baselines.weights_from_recurrence(rec), 0.4)
 
 
-query("decay_weighted_link", "entity_id:l cluster_id:l score:d")(lambda s, sf: baselines.weighted_link(_simple_states(s, sf)[1], _simple_states(s, sf)[0], baselines.weights_from_decay(baselines.decay_model(w.observed_profiles(s, sf))), 0.4))
+_DECAYED = "top AS (SELECT attr, max(dt) AS top FROM dec GROUP BY attr), wt AS (SELECT n.*, CASE WHEN gap=0 THEN 1.0 WHEN sim>=0.8 THEN 1-agree ELSE 1-disagree END AS w FROM near n JOIN top USING (attr) JOIN dec ON dec.attr=n.attr AND dec.dt=least(gap, top))"
+query("decay_weighted_link", "entity_id:l cluster_id:l score:d", f"WITH {FACTS}{OBSERVED}, {_STATES}, {_NEAR}, {_DECAY}, {_DECAYED} {_MEAN}")(lambda s, sf: baselines.weighted_link(_simple_states(s, sf)[1], _simple_states(s, sf)[0], baselines.weights_from_decay(baselines.decay_model(w.observed_profiles(s, sf))), 0.4))
 
 
 @query("profile_from_records", SEQ, f"WITH {FACTS}{OBSERVED}{RECORDS}, sets2 AS (SELECT entity_id, attr, t, list_sort(list(DISTINCT value)) AS vals FROM rec GROUP BY ALL), z AS (SELECT entity_id, attr, t AS b, coalesce(lead(t) OVER (PARTITION BY entity_id, attr ORDER BY t)-1, t) AS e, vals FROM sets2), y AS (SELECT *, sum(CASE WHEN lag_v IS NOT DISTINCT FROM vals AND lag_e+1=b THEN 0 ELSE 1 END) OVER (PARTITION BY entity_id, attr ORDER BY b) AS g FROM (SELECT *, lag(vals) OVER (PARTITION BY entity_id, attr ORDER BY b) AS lag_v, lag(e) OVER (PARTITION BY entity_id, attr ORDER BY b) AS lag_e FROM z)) SELECT entity_id, attr, min(b) AS b, max(e) AS e, any_value(vals) AS vals FROM y GROUP BY entity_id, attr, g")
@@ -466,7 +507,7 @@ def _recent(s, sf):
     return relational.as_of(left, status, ["entity_id"], "t", "status", 2)
 
 
-query("augment_anew", LOG)(lambda s, sf: _augment(s, sf, "anew").log)
+query("augment_anew", LOG, f"{_MERGED} SELECT * FROM log")(lambda s, sf: _augment(s, sf, "anew").log)
 query("threshold_curve", "lam:d found:l hit:l wanted:l precision:d recall:d")(lambda s, sf: pipeline.threshold_curve(pipeline.setting(s, sf)))
 query("model_ablation", "model:s micro_precision:d micro_recall:d")(lambda s, sf: pipeline.model_ablation(s, sf))
 query("repeated_comparison", "method:s micro_precision:d micro_recall:d micro_accuracy:d micro_completeness:d")(lambda s, sf: pipeline.repeated(s, sf))
@@ -523,7 +564,7 @@ def _wide(s, sf):
 query("fresh_sources_strict", "source:s least_p0:d", f"{D}, z AS (SELECT source, attr, coalesce(sum(p) FILTER (eta=0), 0) AS p0 FROM dist GROUP BY ALL) SELECT source, min(p0) AS least_p0 FROM z GROUP BY source HAVING min(p0) > 0.3 AND count(DISTINCT attr) = 3")(lambda s, sf: freshness.fresh_sources(_dist(s, sf), 0.3, "stale", tuple(w.ATTRS)))
 
 
-@query("resolved_overlaps", SEQ, f"WITH {FACTS}{CARRY}, tri AS (SELECT entity_id, attr, b, e, vals, 1.0 AS pr FROM prof UNION ALL SELECT entity_id, attr, b+1, e+2, vals, 2.0 FROM prof), inst AS (SELECT entity_id, attr, t, vals, pr, b FROM (SELECT *, unnest(range(b, e+1)) AS t FROM tri)), msets AS (SELECT entity_id, attr, t, CASE WHEN attr='status' THEN max_by(vals, (pr, -b, array_to_string(vals, '|'))) ELSE list_sort(list_distinct(flatten(list(vals)))) END AS vals FROM inst GROUP BY entity_id, attr, t)" + OBSERVED.removeprefix(SETS).replace("prof AS", "merged AS").replace("FROM sets", "FROM msets").replace("isl", "misl") + " SELECT * FROM merged")
+@query("resolved_overlaps", SEQ, f"WITH {FACTS}{CARRY}, tri AS (SELECT entity_id, attr, b, e, vals, 1.0 AS pr FROM prof UNION ALL SELECT entity_id, attr, b+1, e+2, vals, 2.0 FROM prof), {_RESOLVED} SELECT * FROM res")
 def _resolved(s, sf):
     p = w.profiles(s, sf, False)
     late = p.select("entity_id", "attr", (F.col("b") + 1).alias("b"), (F.col("e") + 2).alias("e"), "vals", F.lit(2.0).alias("priority"))
