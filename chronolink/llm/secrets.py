@@ -7,6 +7,9 @@ them, is folded by merging states whose frequencies are statistically compatible
 separators survive. Every other token is scored by its likelihood under each automaton against the chain of
 characters of ordinary text, a symbol at a time; tokens whose shape is as likely as that of credentials kept aside, and that lead by as much, are added
 as spans of kind ``grammar``.
+
+All documents count: a prefix tree is the same as the counts of its words, so that the different values are counted by
+shape in the tasks, beginnings by candidates that some batch finds often enough, and thresholds by histograms of leads.
 """
 
 from __future__ import annotations
@@ -14,22 +17,21 @@ from __future__ import annotations
 import math
 import random
 import re
+import zlib
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator, Mapping
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textkit as tk
-from .scratch import require
+from .scratch import Scratch, require
 from .spans import Span, digest, written
 
 KINDS = ("assign", "access", "hex", "grammar")
-LABELLED = 400  # most credentials of a label that automata are inferred from
-ORDINARY = 2_000  # most ordinary tokens that thresholds are held against
-SAMPLE_DOCS = 20_000  # about as many documents are searched for them and for the chain of ordinary text
 LONGEST = 128  # characters of a value that an automaton is inferred from; tokens of any length are scored
+STEPS = 1024  # steps of a nat in which leads are counted
 SHORTEST = 12  # characters of a token that is scored, as of an assigned value
 FAMILY = 8  # values that a family needs
 FLOOR = 0.25  # least lead over ordinary text, in nats a symbol
@@ -103,11 +105,12 @@ def candidates(text: str) -> Iterator[tuple[int, int, str]]:
 class Automaton:
     """A deterministic probabilistic automaton: for each state its visits, ends and moves (symbol -> state, count)."""
 
-    def __init__(self, words: list, alpha: float = 0.05, unseen: float = 0.0):
+    def __init__(self, words: Iterable | Mapping, alpha: float = 0.05, unseen: float = 0.0):
+        """``words`` may be a mapping of words to how often each is there."""
         self.visits, self.ends, self.moves, self.unseen = [0], [0], [{}], unseen
-        for w in words:
+        for w, times in words.items() if isinstance(words, Mapping) else ((w, 1) for w in words):
             s = 0
-            self.visits[0] += 1
+            self.visits[0] += times
             for c in w:
                 if c not in self.moves[s]:
                     self.visits.append(0)
@@ -115,10 +118,10 @@ class Automaton:
                     self.moves.append({})
                     self.moves[s][c] = [len(self.visits) - 1, 0]
                 move = self.moves[s][c]
-                move[1] += 1
+                move[1] += times
                 s = move[0]
-                self.visits[s] += 1
-            self.ends[s] += 1
+                self.visits[s] += times
+            self.ends[s] += times
         self.bound = math.sqrt(math.log(2 / alpha) / 2)
         self._fold()
 
@@ -180,26 +183,53 @@ class Automaton:
         return total + log(self.ends[s] + u / 8, self.visits[s] + u)
 
 
+def charset(value: str) -> str:
+    """The smallest set that a value draws on, separators aside."""
+    return next(name for name, chars in SETS if all(c in chars or c in SEPARATORS for c in value))
+
+
+def is_aside(value: str) -> bool:
+    """A quarter of the values of a family that has enough of them is kept aside for its threshold."""
+    return zlib.crc32(value.encode()) % 4 == 0
+
+
+def frequent(values: list[str], least: float) -> set[str]:
+    """Beginnings that at least so many of the values have."""
+    out, todo = set(), [("", values)]
+    while todo:
+        begin, those = todo.pop()
+        by: dict[str, list[str]] = {}
+        for v in those:
+            if len(begin) < len(v):
+                by.setdefault(v[len(begin)], []).append(v)
+        for c, vs in by.items():
+            if len(vs) >= least:
+                out.add(begin + c)
+                todo.append((begin + c, vs))
+    return out
+
+
 class Family:
     """The automaton of one label's values that draw on one set of characters."""
 
-    def __init__(self, values: list[str], chars: str):
-        patterns = {tuple(i for i, c in enumerate(v) if c in SEPARATORS) for v in values}
-        free = frozenset() if len(patterns) * 4 <= len(values) else SEPARATORS  # separators anywhere are characters like others
+    def __init__(self, chars: str, n: int, patterns: int):
+        """``n`` values with so many different ``patterns`` of places of separators."""
+        free = frozenset() if patterns * 4 <= n else SEPARATORS  # separators anywhere are characters like others
         self.chars = frozenset(chars) | free
-        self.cost = -math.log(len(self.chars))
-        self.start = self._beginnings(values, 0)
-        self.automaton = Automaton([self.symbols(v) for v in values], unseen=0.5)
-        self.least, self.shape = FLOOR, -math.inf
+        self.n, self.cost, self.start = n, -math.log(len(self.chars)), {}
+        self.often = max(FAMILY, 4 * n / len(self.chars))  # far more than a set drawn at random would have
+        self.least, self.shape, self.aside = FLOOR, -math.inf, Counter()
 
-    def _beginnings(self, values: list[str], depth: int) -> dict:
-        """Letters that far more values have at this place than a set drawn at random would."""
-        by: dict[str, list[str]] = {}
-        for v in values:
-            if depth < len(v):
-                by.setdefault(v[depth], []).append(v)
-        often = max(FAMILY, 4 * len(values) / len(self.chars))
-        return {c: self._beginnings(vs, depth + 1) for c, vs in sorted(by.items()) if len(vs) >= often}
+    def begin(self, beginnings: Iterable[str]) -> None:
+        for x in sorted(beginnings):
+            node = self.start
+            for c in x:
+                node = node.setdefault(c, {})
+
+    def learn(self, shapes: Mapping, aside: Mapping) -> None:
+        """From counts of shapes; the least likely one aside, and some slack, is what a token has to reach."""
+        self.automaton = Automaton(shapes, unseen=0.5)
+        self.shape = min(map(self.automaton.log_likelihood, aside)) - SLACK
 
     def symbols(self, value: str) -> list[str]:
         node, out = self.start, []
@@ -221,7 +251,7 @@ class Family:
 class Grammar:
     """Families by label, the chain of ordinary text, and the lead over it that a credential must have."""
 
-    def __init__(self, credentials: dict[str, list[str]], ordinary: list[str], chain: dict[str, int], formats: bool = True):
+    def __init__(self, chain: Mapping[str, int]):
         pairs, singles = Counter(chain), Counter()
         for x, n in pairs.items():
             singles[x[0]] += n
@@ -229,19 +259,38 @@ class Grammar:
         size = len(self.alphabet)
         self.chain = {a: {b: math.log((pairs[a + b] + 0.5) / (singles[a] + 0.5 * size)) for b in self.alphabet} for a in self.alphabet}
         self.families: dict[tuple[str, str], Family] = {}
-        known = credentials | ({k: made(k) for k in FORMATS} if formats else {})
-        for label, values in sorted(known.items()):
-            sets: dict[str, list[str]] = {}
-            for v in dict.fromkeys(x.strip(EDGE) for x in values):
-                if v:
-                    sets.setdefault(next(name for name, chars in SETS if all(c in chars or c in SEPARATORS for c in v)), []).append(v)
-            for name, vs in sorted(sets.items()):
-                if len(vs) >= FAMILY:
-                    aside = vs[::4] if len(vs) >= 3 * FAMILY else []
-                    kept = [v for i, v in enumerate(vs) if i % 4] if aside else vs
-                    family = Family(kept, dict(SETS)[name])
-                    family.least = self._threshold(family, aside or vs, ordinary)
-                    self.families[label, name] = family
+
+    def add(self, label: str, values: list[str]) -> None:
+        """Families of values that are all at hand."""
+        sets: dict[str, list[str]] = {}
+        for v in dict.fromkeys(x.strip(EDGE) for x in values):
+            if v:
+                sets.setdefault(charset(v), []).append(v)
+        for name, vs in sorted(sets.items()):
+            if len(vs) >= FAMILY:
+                aside = [v for v in vs if is_aside(v)] if len(vs) >= 3 * FAMILY else []
+                kept = [v for v in vs if not is_aside(v)] if aside else vs
+                family = Family(dict(SETS)[name], len(kept), len({tuple(i for i, c in enumerate(v) if c in SEPARATORS) for v in kept}))
+                family.begin(frequent(kept, family.often))
+                family.learn(Counter(tuple(family.symbols(v)) for v in kept), Counter(tuple(family.symbols(v)) for v in aside or vs))
+                family.aside = Counter(self.step(family, v) for v in aside or vs)
+                self.families[label, name] = family
+
+    def step(self, family: Family, value: str) -> int:
+        """A value's lead in steps, rounded down."""
+        return math.floor(self._lead(family, value) * STEPS)
+
+    def part(self, family: Family, others: Mapping[int, int], n: int) -> None:
+        """The lead that parts credentials kept aside from the ``n`` ordinary tokens best; ``others``: leads of those of the family's shape. The least
+        of equals, a little lower.
+        """
+        size, above, taken, best = sum(family.aside.values()), 0, 0, None
+        for x in sorted(family.aside.keys() | others.keys(), reverse=True):
+            above, taken = above + others.get(x, 0), taken + family.aside.get(x, 0)
+            if x in family.aside:
+                parted = round(taken / size - above / max(1, n), 9)
+                best = (parted, x / STEPS) if best is None or parted >= best[0] else best
+        family.least = max(FLOOR, best[1] - 0.05 * abs(best[1]))
 
     def _ordinary(self, value: str) -> float:
         total, before = 0.0, "^"
@@ -253,19 +302,6 @@ class Grammar:
     def _lead(self, family: Family, value: str) -> float:
         return (family.score(value)[1] - self._ordinary(value)) / (len(value) + 1)
 
-    def _threshold(self, family: Family, aside: list[str], ordinary: list[str]) -> float:
-        """The lead that parts credentials kept aside from ordinary tokens of their shape best; the least of equals, a little lower."""
-        family.shape = min(family.score(v)[0] for v in aside) - SLACK
-        leads = sorted(self._lead(family, v) for v in aside)
-        others = sorted((self._lead(family, v) for v in ordinary if family.may_start(v) and family.score(v)[0] >= family.shape), reverse=True)
-
-        def parted(i: int) -> float:
-            above = next((k for k, x in enumerate(others) if x < leads[i]), len(others))
-            return (len(leads) - i) / len(leads) - above / max(1, len(ordinary))
-
-        best = max(range(len(leads)), key=lambda i: (round(parted(i), 9), -i))
-        return max(FLOOR, leads[best] - 0.05 * abs(leads[best]))
-
     def fits(self, token: str) -> bool:
         token = token.strip(EDGE)
         plain = None
@@ -279,48 +315,163 @@ class Grammar:
         return False
 
 
-def infer(docs: DataFrame, rows: int = SAMPLE_DOCS, labelled: int = LABELLED, formats: bool = True) -> Grammar:
-    """The grammar from a sample of documents by hash of doc_id, ``labelled`` values a label by hash of the value, in one pass.
+def _counts(df: DataFrame, fields: str, count, *keys: str) -> DataFrame:
+    """Sums by key of what ``count`` gives for each batch's rows: a mapping of keys to numbers."""
+    schema = tk.schema_of(fields)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            seen = count(*(c.to_pylist() for c in batch.columns))
+            cols = list(zip(*[(*k, n) for k, n in seen.items()], strict=True)) or [[] for _ in schema]
+            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
+
+    return df.mapInArrow(run, fields).groupBy(*(keys or [f.name for f in schema][:-1])).agg(F.sum("n").alias("n"))
+
+
+def _found(texts: list) -> Counter:
+    """(label, set, value): credentials by label and set, ordinary tokens, and pairs of characters of ordinary text."""
+    seen: Counter = Counter()
+    runs: Counter = Counter()
+    for text in texts:
+        if text:
+            base = base_spans(text)
+            for k, _, _, v in base:
+                if len(v) <= LONGEST and (v := v.strip(EDGE)):
+                    seen[k, charset(v), v] += 1
+            seen.update(("ordinary", "", t) for a, b, t in candidates(text) if not any(x < b and a < y for _, x, y, _ in base))
+            at = 0
+            for _, a, b, _ in sorted(base, key=lambda x: x[1:3]):
+                runs.update(_RUN.findall(text, at, max(at, a)))
+                at = max(at, b)
+            runs.update(_RUN.findall(text, at))
+    for x, k in runs.items():
+        if len(x) >= SHORTEST and not x.isalpha():
+            continue  # it may be a credential itself
+        run = f"^{x}$"
+        for a, b in zip(run, run[1:], strict=False):
+            seen["chain", "", a + b] += k
+    return seen
+
+
+def infer(docs: DataFrame, formats: bool = True) -> Grammar:
+    """The grammar from all documents, their different values and tokens counted in the tasks.
 
     Null and empty texts, and rows without doc_id, teach nothing wrong: they are just further documents. Without any
     labelled value (an empty table, say) only the published formats are known, or nothing with ``formats=False``.
+    What the driver gets are counts: of pairs of characters, of a family's shapes and frequent beginnings, and of leads by step.
     """
     docs = require(docs, "doc_id", "text")
-    n = docs.count()
-    part = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(1 << 30)) < int(min(1.0, rows / max(n, 1)) * (1 << 30)))
-    fields = "label string, value string, n long"
+    put = docs.sparkSession.sparkContext.broadcast
+    values = Scratch(docs.sparkSession, "secrets").save(_counts(docs.select("text"), "label string, chars string, value string, n long", _found), "values")
+    grammar = Grammar({r.value: r.n for r in values.where("label = 'chain'").collect()})  # at most 70 * 70 pairs
+    ordinary = values.where("label = 'ordinary'").select(F.lit("ordinary").alias("label"), F.lit("").alias("chars"), "value")
+    credentials = values.where("chars <> ''").select("label", "chars", "value")
+
+    def sizes(labels: list, chars: list, vs: list) -> Counter:
+        return Counter((k, c, is_aside(v), "".join("-" if x in SEPARATORS else "a" for x in v).rstrip("a")) for k, c, v in zip(labels, chars, vs, strict=True))
+
+    per = _counts(credentials, "label string, chars string, aside boolean, pattern string, n long", sizes).groupBy("label", "chars", "aside").agg(F.sum("n").alias("n"), F.count("*").alias("patterns"))
+    n: dict[tuple, dict] = {}
+    for r in per.collect():
+        n.setdefault((r.label, r.chars), {})[r.aside] = (r.n, r.patterns)
+    large = {k: Family(dict(SETS)[k[1]], *x[False]) for k, x in sorted(n.items()) if sum(m for m, _ in x.values()) >= 3 * FAMILY and len(x) == 2}
+    few = [k for k, x in n.items() if k not in large and sum(m for m, _ in x.values()) >= FAMILY]
+    if few:  # all of a small family's values are at hand
+        at_hand: dict[str, list[str]] = {}
+        for r in credentials.where(F.concat_ws(" ", "label", "chars").isin([" ".join(k) for k in few])).collect():
+            at_hand.setdefault(r.label, []).append(r.value)
+        for label, vs in sorted(at_hand.items()):
+            grammar.add(label, sorted(vs))
+    if large:
+        _learn(credentials, large, put)
+        grammar.families |= large
+    if formats:
+        for label in FORMATS:
+            grammar.add(label, made(label))
+    grammar.families = dict(sorted(grammar.families.items()))
+    keys, known, asides = list(grammar.families), put(grammar), {i for i, k in enumerate(grammar.families) if k in large}
+    place = {k: i for i, k in enumerate(keys)}
+
+    def leads(labels: list, chars: list, vs: list) -> Counter:
+        g, out = known.value, Counter()
+        every = list(g.families.values())
+        for k, c, v in zip(labels, chars, vs, strict=True):
+            if k != "ordinary":
+                if (i := place.get((k, c), -1)) in asides and is_aside(v):
+                    out[i, "aside", g.step(every[i], v)] += 1
+                continue
+            out[-1, "all", 0] += 1
+            plain = None
+            for i, family in enumerate(every):
+                if family.may_start(v):
+                    shape, whole = family.score(v)
+                    if shape >= family.shape:
+                        plain = g._ordinary(v) if plain is None else plain
+                        out[i, "other", math.floor((whole - plain) / (len(v) + 1) * STEPS)] += 1
+        return out
 
-    def collect(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            seen: Counter = Counter()
-            runs: Counter = Counter()
-            for text in batch.column("text").to_pylist():
-                if text:
-                    base = base_spans(text)
-                    seen.update((k, v) for k, _, _, v in base if len(v) <= LONGEST)
-                    seen.update(("ordinary", t) for a, b, t in candidates(text) if len(t) <= LONGEST and not any(x < b and a < y for _, x, y, _ in base))
-                    at = 0
-                    for _, a, b, _ in sorted(base, key=lambda x: x[1:3]):
-                        runs.update(_RUN.findall(text, at, max(at, a)))
-                        at = max(at, b)
-                    runs.update(_RUN.findall(text, at))
-            for x, k in runs.items():
-                if len(x) >= SHORTEST and not x.isalpha():
-                    continue  # it may be a credential itself
-                run = f"^{x}$"
-                for a, b in zip(run, run[1:], strict=False):
-                    seen["chain", a + b] += k
-            cols = list(zip(*[(k, v, c) for (k, v), c in seen.items()], strict=True)) or [[], [], []]
-            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, tk.schema_of(fields), strict=True)], schema=tk.schema_of(fields))
-
-    values = part.select("text").mapInArrow(collect, fields).groupBy("label", "value").agg(F.sum("n").alias("n"))
-    place = F.row_number().over(Window.partitionBy("label").orderBy(F.xxhash64("value"), "value"))
-    most = F.when(F.col("label") == "chain", 1 << 20).when(F.col("label") == "ordinary", ORDINARY).otherwise(labelled)
-    found: dict[str, dict[str, int]] = {}
-    for r in values.withColumn("place", place).where(F.col("place") <= most).collect():  # a chain has at most 70 * 70 pairs
-        found.setdefault(r.label, {})[r.value] = r.n
-    credentials = {k: sorted(found.get(k, {}), key=lambda v: random.Random(v).random()) for k in ("assign", "access", "hex")}
-    return Grammar(credentials, sorted(found.get("ordinary", {})), found.get("chain", {}), formats)
+    others: dict[int, dict] = {}
+    grammar.n_ordinary = 0
+    for r in _counts(ordinary.unionByName(credentials) if asides else ordinary, "family int, kind string, step long, n long", leads).collect():
+        if r.kind == "all":
+            grammar.n_ordinary = r.n
+        elif r.kind == "aside":
+            grammar.families[keys[r.family]].aside[r.step] = r.n
+        else:
+            others.setdefault(r.family, {})[r.step] = r.n
+    for i, family in enumerate(grammar.families.values()):
+        grammar.part(family, others.get(i, {}), grammar.n_ordinary)
+    return grammar
+
+
+def _learn(credentials: DataFrame, large: dict[tuple, Family], put) -> None:
+    """Beginnings and automata of families from all of their values, those kept aside apart."""
+    share = {k: f.often / f.n for k, f in large.items()}
+
+    def of(labels: list, chars: list, vs: list, aside: bool) -> dict[tuple, list[str]]:
+        by: dict[tuple, list[str]] = {}
+        for k, c, v in zip(labels, chars, vs, strict=True):
+            if (k, c) in share and (aside or not is_aside(v)):
+                by.setdefault((k, c), []).append(v)
+        return by
+
+    def maybe(*cols: list) -> dict:
+        """A beginning that is frequent among all is so, by share, in some batch."""
+        return {(*k, x): 1 for k, vs in of(*cols, False).items() for x in frequent(vs, share[k] * len(vs) - 1e-6)}
+
+    fields = "label string, chars string, value string, n long"
+    some: dict[tuple, set] = {}
+    for r in _counts(credentials, fields, maybe).collect():
+        some.setdefault((r.label, r.chars), set()).add(r.value)
+    asked = put(some)
+
+    def sure(*cols: list) -> Counter:
+        out: Counter = Counter()
+        for k, vs in of(*cols, False).items():
+            begins = asked.value.get(k, ())
+            for v in vs:
+                for i in range(1, len(v) + 1):
+                    if v[:i] not in begins:
+                        break
+                    out[(*k, v[:i])] += 1
+        return out
+
+    begin: dict[tuple, list[str]] = {}
+    for r in _counts(credentials, fields, sure).collect():
+        if r.n >= large[r.label, r.chars].often:
+            begin.setdefault((r.label, r.chars), []).append(r.value)
+    for k, xs in begin.items():
+        large[k].begin(xs)
+    families = put(large)
+
+    def shapes(*cols: list) -> Counter:
+        return Counter((*k, is_aside(v), "\n".join(families.value[k].symbols(v))) for k, vs in of(*cols, True).items() for v in vs)
+
+    got: dict[tuple, dict] = {}
+    for r in _counts(credentials, "label string, chars string, aside boolean, shape string, n long", shapes).collect():
+        got.setdefault((r.label, r.chars), {True: {}, False: {}})[r.aside][tuple(r.shape.split("\n"))] = r.n
+    for k, x in got.items():
+        large[k].learn(dict(sorted(x[False].items())), x[True])
 
 
 OUT = "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string, n_grammar long, n_fit long"

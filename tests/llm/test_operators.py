@@ -267,6 +267,18 @@ def test_formats_are_learnt(spark):
     assert known.n_grammar == 2
 
 
+def test_all_secrets_are_learnt(spark):
+    """Automata, chain and thresholds count every document and every value, not some of them."""
+    rng = random.Random(9)
+    draw = lambda k: "".join(rng.choices("ABCDEFGHJKLMNPQRSTUVWXYZ23456789", k=k))
+    rows = [(i, f"note {i} api_key = zeta_{draw(20)} for report-{i:06d}-v") for i in range(2_600)]
+    grammar = secrets.infer(spark.createDataFrame(rows, "doc_id long, text string").repartition(7), formats=False)
+    family = grammar.families["assign", "alnum"]
+    assert family.automaton.visits[0] + sum(family.aside.values()) == 2_600 and grammar.n_ordinary == 2_600
+    assert family.start == {"z": {"e": {"t": {"a": {"_": {}}}}}} and len(family.symbols("zeta_AB")) == 7
+    assert grammar.fits(f"zeta_{draw(20)}") and not grammar.fits("report-000001-v")
+
+
 def test_templates(spark):
     docs = spark.createDataFrame([(1, "So. A train travels 95 km from Rome to Milan in 2 hours and returns, how fast is it going on 95 km?"), (2, "A train travels 95 km from Rome to Milan in 2 hours and returns, how fast is it going on 17 km?"), (3, "nothing of that kind is in here at all, really")], "doc_id long, text string")
     items = spark.createDataFrame([(7, "A train travels 80 km from Berlin to Bonn in 4 hours and returns, how fast is it going on 80 km?"), (8, "short one")], "item_id long, text string")
