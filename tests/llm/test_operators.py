@@ -369,6 +369,15 @@ def test_region_keeps_all_main_text():
     assert wrappers.extract(alone, wrappers.region(wrappers.infer([alone]))) == words(1, 9)
 
 
+def test_wrapper_is_of_all_pages(spark):
+    """What only few of a host's pages have is optional, whatever part they are in; common texts are common to all of them."""
+    page = lambda k: f'<body><div class="n">Always here</div><div class="n2">{"Mostly here" if k != 77 else "Not this time"}</div><div class="t"><p>text {k} of page {k}</p>{"<table><td>once only</td></table>" if k == 42 else ""}</div></body>'
+    table = spark.createDataFrame([(k, f"http://one.example/{k}", page(k)) for k in range(100)] * 2, "page_id long, url string, html string")
+    for part in (128, 8, 3):
+        row = wrappers.regions(table, wrappers.Scratch(spark, "test"), part).first()
+        assert row.constants == ["Always here"] and "once only" in row.wrapper and row.wrapper.count("Always here") == 1
+
+
 def test_wrapper_decides(spark):
     """Pages of plain divs: without the words of class names, and with nothing but the host's other pages to go by."""
 
