@@ -411,6 +411,16 @@ def test_wrapper_decides(spark):
     assert wrappers.extract(pages[0], words=False) != wrappers.extract(pages[0], wrappers.region(wrapper, False), frozenset(wrappers.template(wrapper)), False) == "\n".join(article(0))
 
 
+def test_long_stretches_are_aligned():
+    """Without anchors, and beyond the size up to which the longest blocks are looked for, still only what one side lacks is optional."""
+    draw = random.Random(4)
+    page = [("tag", f"x{i}") for i in draw.choices(range(6), k=1500)]
+    short = [n for i, n in enumerate(page) if i % 100 != 7]
+    wrapper = wrappers.align(page, short)
+    assert len(short) * len(page) > wrappers.CELLS and [n[1][0] if n[0] == "any" else n for n in wrapper] == page
+    assert [n[0] for n in wrapper].count("any") == 15 and wrappers.align(wrapper, page) == wrappers.align(wrapper, short) == wrapper
+
+
 def test_wrappers_read_whole_pages():
     """The article stands behind more tokens than any limit that was once there."""
     menu = "".join(f'<li class="c{i % 7}"><a href="/{i}">m{i}</a></li>' for i in range(3000))
